@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import itertools
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -128,7 +129,7 @@ VOCABULARY = "byte_bpe_50k.tiktoken"
 
 
 def encode_decode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", vocabulary: str = VOCABULARY, with_ids: bool = False) -> DataFrame:
-    """One row per row of ``docs``: ``id, n_tokens, ids_sha256, decoded_sha256`` and, on request, ``ids`` and ``decoded``.
+    """One row per row of ``docs``: ``id, n_tokens, ids_sha256, decoded_sha256`` and, on request, ``ids``.
 
     A null text is empty: no tokens. Repeated rows, null ids and an empty table pass as they are; only
     the two named columns are read. Whole texts of any length are encoded; memory is a batch and a bounded memo.
@@ -139,27 +140,42 @@ def encode_decode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path, pattern)
         for b in batches:
-            n, ids_sha, back_sha, ids, back = [], [], [], [], []
+            n, ids_sha, back_sha, ids = [], [], [], []
             for text in b.column(1):
                 got = c.encode(text.as_py() or "")
-                plain = c.decode(got)
                 n.append(len(got) // 4)
                 ids_sha.append(hashlib.sha256(got).hexdigest())
-                back_sha.append(hashlib.sha256(plain).hexdigest())
+                back_sha.append(hashlib.sha256(c.decode(got)).hexdigest())
                 if with_ids:
-                    ids.append(list(memoryview(got).cast("I")))
-                    back.append(plain.decode("utf-8"))
+                    ids.append(got)
             cols = [b.column(0), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(back_sha, pa.string())]
             if with_ids:
-                cols += [pa.array(ids, pa.list_(pa.int32())), pa.array(back, pa.string())]
+                flat = pa.Array.from_buffers(pa.int32(), sum(n), [None, pa.py_buffer(b"".join(ids))])
+                cols.append(pa.ListArray.from_arrays(pa.array(list(itertools.accumulate(n, initial=0)), pa.int32()), flat))
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
     kind = docs.schema[id_col].dataType.simpleString()
-    schema = f"id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>, decoded string" * with_ids
-    names = ["id", "n_tokens", "ids_sha256", "decoded_sha256"] + ["ids", "decoded"] * with_ids
+    schema = f"id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
+    names = ["id", "n_tokens", "ids_sha256", "decoded_sha256"] + ["ids"] * with_ids
     return docs.select(id_col, text_col).mapInArrow(run, schema)
 
 
+def decode(tokens: DataFrame, ids_col: str = "ids", vocabulary: str = VOCABULARY) -> DataFrame:
+    """All rows and columns of ``tokens`` plus ``_pc_decoded``: the text of the ids (null ids give null; bytes that are not UTF-8 give U+FFFD)."""
+    ship(tokens.sparkSession)
+    path, pattern = _vocabulary(vocabulary)
+    schema, at = tokens.schema.add("_pc_decoded", "string"), tokens.columns.index(ids_col)
+    names = schema.names
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        token = codec(path, pattern).token
+        for b in batches:
+            text = [None if x is None else b"".join(map(token.__getitem__, x)).decode("utf-8", "replace") for x in b.column(at).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(text, pa.string())], names=names)
+
+    return tokens.mapInArrow(run, schema)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return encode_decode(docs).withColumnRenamed("id", "doc_id")
