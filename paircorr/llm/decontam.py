@@ -67,13 +67,14 @@ def _blocks(fingerprint: Column) -> Column:
     return F.array(*(F.struct(F.lit(i).alias("block"), _block(fingerprint, i).alias("value")) for i in range(BLOCKS)))
 
 
+def _variants_of(fingerprint: Column, i: int, errors: int) -> Column:
+    masks = F.filter(F.sequence(F.lit(0), F.lit((1 << (BITS // BLOCKS)) - 1)), lambda m: F.bit_count(m) <= errors)
+    return F.transform(masks, lambda m: F.struct(F.lit(i).alias("block"), _block(fingerprint, i).bitwiseXOR(m).alias("value")))
+
+
 def _variants(fingerprint: Column, radius: int) -> Column:
     """All values of each block within its allowed errors."""
-    each = []
-    for i, errors in enumerate(block_bounds(radius)):
-        masks = F.filter(F.sequence(F.lit(0), F.lit((1 << (BITS // BLOCKS)) - 1)), lambda m, e=errors: F.bit_count(m) <= e)
-        each.append(F.transform(masks, lambda m, b=i: F.struct(F.lit(b).alias("block"), _block(fingerprint, b).bitwiseXOR(m).alias("value"))))
-    return F.concat(*each)
+    return F.concat(*(_variants_of(fingerprint, i, errors) for i, errors in enumerate(block_bounds(radius))))
 
 
 def similarity(a: Column, b: Column) -> Column:

@@ -248,7 +248,7 @@ ORACLE = r"""
 with n as (
   select vec_id, label, embedding,
          (embedding is not null and label is not null and len(embedding) > 0
-          and len(list_filter(embedding, x -> x is null or not isfinite(x))) = 0 and len(list_filter(embedding, x -> x <> 0)) > 0) as ok
+          and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0 and len(list_filter(embedding, lambda x: x <> 0)) > 0) as ok
   from embeddings),
 v as (select vec_id, label, cast(embedding as double[]) as e from n where ok),
 p as (
