@@ -16,7 +16,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from paircorr.llm.common import ship
+from paircorr.llm.common import ship, widened
 
 #: Entries that a worker remembers of each kind before it starts anew.
 REMEMBERED = 400_000
@@ -164,7 +164,7 @@ def decode(tokens: DataFrame, ids_col: str = "ids", vocabulary: str = VOCABULARY
     """All rows and columns of ``tokens`` plus ``_pc_decoded``: the text of the ids (null ids give null; bytes that are not UTF-8 give U+FFFD)."""
     ship(tokens.sparkSession)
     path, pattern = _vocabulary(vocabulary)
-    schema, at = tokens.schema.add("_pc_decoded", "string"), tokens.columns.index(ids_col)
+    schema, at = widened(tokens.schema, "_pc_decoded string"), tokens.columns.index(ids_col)
     names = schema.names
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -10,6 +10,7 @@ from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 #: The white space of every word and line contract, and the letters that are lower-cased.
 SPACES = " \t\n\x0b\x0c\r"
@@ -50,6 +51,15 @@ def ship(spark: SparkSession) -> None:
     sc._paircorr_shipped = True
 
 
+def widened(schema: StructType, more: str) -> StructType:
+    """A new schema with further fields, as in ``a double, b string``."""
+    out = StructType(list(schema.fields))
+    for part in more.split(","):
+        name, kind = part.split()
+        out = out.add(name, kind)
+    return out
+
+
 def held_remainder(id_col: str, modulus: int) -> Column:
     """crc32 of the id as text, modulo ``modulus``; null ids give null."""
     return F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(modulus))

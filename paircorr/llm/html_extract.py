@@ -18,7 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from paircorr.llm.common import ship
+from paircorr.llm.common import ship, widened
 
 #: HTML elements by how they bear on blocks.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -356,7 +356,7 @@ def extract(pages: DataFrame, field: Field | None = None, html_col: str = "html"
     spark = pages.sparkSession
     ship(spark)
     told = spark.sparkContext.broadcast(field or default_field())  # one weight per feature name
-    schema, at = pages.schema.add("_pc_text", "string"), pages.columns.index(html_col)
+    schema, at = widened(pages.schema, "_pc_text string"), pages.columns.index(html_col)
     names = schema.names
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from paircorr.llm.common import held_remainder, ship
+from paircorr.llm.common import held_remainder, ship, widened
 
 ORDERS = (1, 2, 3, 4)
 BUCKETS = 1 << 17
@@ -141,7 +141,7 @@ def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
     spark = docs.sparkSession
     ship(spark)
     told = spark.sparkContext.broadcast(model)  # buckets x languages: a fixed size
-    schema = docs.schema.add("_pc_lang", "string").add("_pc_score", "double")
+    schema = widened(docs.schema, "_pc_lang string, _pc_score double")
     at = docs.columns.index(text_col)
     names = schema.names
 

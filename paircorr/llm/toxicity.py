@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from paircorr.llm.common import held_remainder, ship
+from paircorr.llm.common import held_remainder, ship, widened
 
 #: Bound of what the classifier is fitted on.
 SAMPLE_ROWS = 8000
@@ -234,7 +234,7 @@ def score_texts(docs: DataFrame, model: Model, text_col: str = "text") -> DataFr
     spark = docs.sparkSession
     ship(spark)
     told = spark.sparkContext.broadcast(model)  # trees and lexicon of a bounded sample
-    schema, at = docs.schema.add("_pc_toxic", "double"), docs.columns.index(text_col)
+    schema, at = widened(docs.schema, "_pc_toxic double"), docs.columns.index(text_col)
     names = schema.names
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
