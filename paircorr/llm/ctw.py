@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from paircorr.llm.common import held_remainder, ship, written
 
-DEPTH = 4
+DEPTH = 5
 SLOTS = 1 << 22
 HEAVY = 1 << 18
 EDGE = 255

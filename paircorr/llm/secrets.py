@@ -1,9 +1,9 @@
 """Secret scans with corpus-wide ownership frequency, in DataFrame functions alone.
 
 Candidates are found per kind with regular expressions; positions come from the pieces between
-matches. The value of every candidate that only the method adds is hashed and counted by distinct
-repositories and owners: one that many owners share is a copied example, one that few hold looks live.
-Only live-looking additions become spans; base spans always stay.
+matches. The value of every candidate is hashed and counted by distinct repositories and owners over the whole
+corpus: one that many owners share is a copied example, one that few hold looks live. Of the kinds
+that only this method adds, live-looking candidates alone become spans; base spans always stay, with their verdict.
 """
 
 from __future__ import annotations
@@ -55,8 +55,9 @@ def _shown(a: Column) -> Column:
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", repo_col: str | None = None, owner_col: str | None = "source", max_owners: int = MAX_OWNERS) -> DataFrame:
-    """One row per row of ``docs``: ``id, base`` (span array), ``added`` (live-looking span array), ``copied`` (number of widely held ones).
+    """One row per row of ``docs``: ``id, base`` (span array), ``added`` (live-looking span array), ``live_base`` and ``copied`` (numbers of candidates).
 
+    ``live_base`` counts base spans whose value few owners hold, ``copied`` the candidates of any kind that many hold.
     ``repo_col`` defaults to the row's id; owners that are null count as one owner. Null texts
     are empty. Rows may repeat: each keeps its own spans, and equal owners count once. An empty table
     gives an empty result; other columns of ``docs`` are not read.
@@ -71,16 +72,17 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", repo_c
     base = F.concat(*(spans(text, k, i, p, g, n) for i, (k, p, g, n) in enumerate(BASE)))
     more = F.concat(*(spans(text, k, i + len(BASE), p, g, n) for i, (k, p, g, n) in enumerate(ADDED)))
     found = written(rows.select("id", "repo", "owner", F.monotonically_increasing_id().alias("row"), F.array_sort(base).alias("base"), F.array_sort(more).alias("more")), "secrets")
-    each = found.where(F.size("more") > 0).select("row", "repo", "owner", F.explode("more").alias("x"))
+    each = found.select("row", "repo", "owner", F.explode(F.concat("base", "more")).alias("x"))
     held = ownership(each.select("repo", "owner", "x.h1", "x.h2"))
-    judged = each.select("row", "x", "x.h1", "x.h2").join(held, ["h1", "h2"])
+    judged = each.select("row", "x", "x.h1", "x.h2").join(held.select("h1", "h2", (F.col("owners") <= max_owners).alias("few")), ["h1", "h2"])
+    extra = F.col("x.o") >= len(BASE)
     live = judged.groupBy("row").agg(
-        F.collect_list(F.when(F.col("owners") <= max_owners, F.col("x"))).alias("live"),
-        F.sum(F.when(F.col("owners") > max_owners, 1).otherwise(0)).alias("copied"),
-    )
-    return found.join(live, "row", "left").select(
-        "id", "base", F.array_sort(F.coalesce("live", F.slice("more", 1, 0))).alias("added"), F.coalesce("copied", F.lit(0)).cast("long").alias("copied")
+        F.collect_list(F.when(F.col("few") & extra, F.col("x"))).alias("live"),
+        F.count_if(F.col("few") & ~extra).alias("live_base"),
+        F.count_if(~F.col("few")).alias("copied"),
     )
+    none = F.lit(0).cast("long")
+    return found.join(live, "row", "left").select("id", "base", F.array_sort(F.coalesce("live", F.slice("more", 1, 0))).alias("added"), F.coalesce("live_base", none).alias("live_base"), F.coalesce("copied", none).alias("copied"))
 
 
 def ownership(candidates: DataFrame) -> DataFrame:
