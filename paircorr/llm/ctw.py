@@ -113,7 +113,7 @@ def tree(counts: DataFrame, depth: int = DEPTH) -> DataFrame:
     level = rows.select("ctx", node.alias("node"), F.when(one == 0, F.col("n")).otherwise(0).alias("n0"), F.when(one == 1, F.col("n")).otherwise(0).alias("n1"), F.lit(0.0).alias("below"))
     out = None
     for d in range(depth, -1, -1):
-        at = level.groupBy("ctx", "node").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"), F.sum("below").alias("below"))
+        at = written(level.groupBy("ctx", "node").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"), F.sum("below").alias("below")), "ctw-level")
         a, b = F.col("n0").cast("double"), F.col("n1").cast("double")
         at = at.withColumn("kt", _log_gamma(a + 0.5) + _log_gamma(b + 0.5) - _log_gamma(a + b + 1) - F.log(F.lit(np.pi)))
         if d == depth:
@@ -121,8 +121,7 @@ def tree(counts: DataFrame, depth: int = DEPTH) -> DataFrame:
         else:
             hi, lo = F.greatest("kt", "below"), F.least("kt", "below")
             at = at.withColumn("pw", hi + F.log1p(F.exp(lo - hi)) - F.log(F.lit(2.0)))
-        at = written(at.select(F.lit(d).alias("d"), "ctx", "node", "n0", "n1", "kt", "pw"), "ctw-level")
-        done = at.select("d", "ctx", "node", (F.col("n0") + F.col("n1")).alias("n"), F.exp(F.col("kt") - F.col("pw") - (0.0 if d == depth else float(np.log(2)))).alias("stop"), ((F.col("n1") + 0.5) / (F.col("n0") + F.col("n1") + 1)).alias("p1"))
+        done = at.select(F.lit(d).alias("d"), "ctx", "node", (F.col("n0") + F.col("n1")).alias("n"), F.exp(F.col("kt") - F.col("pw") - (0.0 if d == depth else float(np.log(2)))).alias("stop"), ((F.col("n1") + 0.5) / (F.col("n0") + F.col("n1") + 1)).alias("p1"))
         out = done if out is None else out.unionByName(done)
         # the context without its oldest byte
         mask = (1 << (8 * (d - 1))) - 1 if d else 0
@@ -263,9 +262,12 @@ def score_texts(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col
     nodes = tree(counted.where("kind = 0").select("key", "n"), depth)
     # the node seen most often keeps a slot, so that no more than ``slots`` rows reach the driver
     slot = F.pmod(F.xxhash64("d", "ctx", "node"), F.lit(slots))
-    kept = nodes.groupBy(slot.alias("s")).agg(F.max(F.struct("n", "d", "ctx", "node", "stop", "p1")).alias("x")).select("x.*").toArrow()
-    col = lambda name: kept.column(name).to_numpy()
-    model = Tree(depth, slots, col("d").astype(np.int64), col("ctx"), col("node").astype(np.int64), col("n"), col("stop"), col("p1"))
+    name = F.shiftleft(F.col("ctx"), 11).bitwiseOR(F.shiftleft(F.col("d").cast("long"), 8)).bitwiseOR(F.col("node").cast("long"))
+    top_of = nodes.groupBy(slot.alias("s")).agg(F.max(F.struct("n", name.alias("name"), F.col("stop").cast("float").alias("stop"), F.col("p1").cast("float").alias("p1"))).alias("x"))
+    kept = top_of.select("x.*").toArrow()
+    col = lambda c: kept.column(c).to_numpy()
+    code = col("name")
+    model = Tree(depth, slots, (code >> 8) & 7, code >> 11, code & 255, col("n"), col("stop"), col("p1"))
     told = spark.sparkContext.broadcast((model, top.column("key").to_numpy(), np.log10(top.column("n").to_numpy() + 0.5), n_train, v))
 
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text_col).alias("text"))
