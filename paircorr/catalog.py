@@ -9,8 +9,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from paircorr import sql
 from paircorr.functions.thresholds import Thresholds
-from paircorr.operators import baselines, economics, exact, metrics, one_pass, one_pass_sql, reports, summaries, suspects, two_pass
+from paircorr.operators import baselines, economics, exact, metrics, one_pass, one_pass_sql, relational, reports, summaries, suspects, two_pass
 from paircorr.plans import workloads
 from paircorr.sources import streams
 from paircorr.sources.streams import SQL
@@ -533,3 +534,111 @@ for _kind in ("permuted", "dilution_first", "attack_first", "dilution_first_atta
         return metrics.accuracy(one_pass_sql.run(s, Thresholds("0.1", "0.5")).select("x", "y"), truth)
 
     query(f"order_{_kind}")(_ordered)
+
+
+# ---- measures and surrounding operators -----------------------------------------------------------
+
+
+@query(
+    "space_by_method",
+    f"""with s as ({SQL["P"]}), c as (select x, y, count(*) as f from s group by x, y), a as (select x, count(*) as d, sum(f) as fx from c group by x), b as (select y, count(*) as d from c group by y),
+ g as (select distinct c.y from c join a on a.x = c.x where (f - 1) * 10 >= fx)
+ select 'exact' as method, count(*) as counters from c union all
+ select 'two_pass', cast((select sum(least(d, 100)) from a) + (select sum(least(b.d, 100)) from b join g on g.y = b.y) as bigint)""",
+)
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d)
+    return metrics.space(s, T, groups={"two_pass": exact.frequent_for_x(s, T).select("y")}).select("method", "counters")
+
+
+@query(
+    "space_bounds",
+    f"with a as (select count(distinct x) as a1 from ({SQL['P']})) select 'two_pass' as method, a1 * (100 + 10 * 100) as counters from a union all select 'one_pass', a1 * (100 + 20 * 100) from a",
+)
+def _(spark, d) -> DataFrame:
+    a1 = streams.planted(spark, d).agg(F.count_distinct("x").alias("a1"))
+    per = {m: metrics.space_bound(T, 1, m) for m in ("two_pass", "one_pass")}
+    return a1.select(F.explode(F.array(*(F.struct(F.lit(m).alias("method"), (F.col("a1") * k).alias("counters")) for m, k in per.items()))).alias("r")).select("r.*")
+
+
+@query(
+    "increments",
+    f"with s as ({SQL['P']}), c as (select x, y, count(*) as f from s group by x, y), g as (select distinct c.y from c join (select x, count(*) as fx from s group by x) a on a.x = c.x where (f - 1) * 10 >= fx) select (select count(*) from s) as x_side, (select count(*) from s where y in (select y from g)) as y_side",
+)
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d)
+    return metrics.increments(s, exact.frequent_for_x(s, T))
+
+
+@query("exact_from_counts", _exact_sql("E", 2, 100))
+def _(spark, d) -> DataFrame:
+    c = streams.events(spark, d).groupBy("x", "y", "event_type").agg(F.count("*").alias("cnt"))
+    return exact.of_counts(c, Thresholds("0.02", "0.02"))
+
+
+@query("sql_table_function", _exact_sql("P", 1, 10))
+def _(spark, d) -> DataFrame:
+    sql.register(spark, streams.planted(spark, d))
+    return spark.sql("select * from traffic_pairs(1, 10)")
+
+
+@query("sql_partitioned_function", ORACLES["frequent_ips_per_publisher"])
+def _(spark, d) -> DataFrame:
+    sql.register(spark, streams.planted(spark, d), "traffic_of_x")
+    return spark.sql("select * from frequent_partners(table(traffic_of_x) partition by (x), '0.1')")
+
+
+@query("as_of_last_purchase", "select e.user_id as y, e.event_id as seq, p.event_id as bought from (select * from events where event_type = 'view') e asof left join (select * from events where event_type = 'purchase') p on e.user_id = p.user_id and e.event_id >= p.event_id")
+def _(spark, d) -> DataFrame:
+    e = streams.load(spark, d, "events").select(F.col("user_id").alias("y"), F.col("event_id").alias("seq"), "event_type")
+    bought = e.where("event_type = 'purchase'").select("y", "seq", F.col("seq").alias("bought"))
+    return relational.as_of(e.where("event_type = 'view'"), bought, "y", "seq", "bought")
+
+
+@query(
+    "clicks_after_views",
+    "select a.user_id as y, a.event_id as first_seq, b.event_id as second_seq from events a join events b on a.user_id = b.user_id where a.event_type = 'view' and b.event_type = 'click' and b.ts >= a.ts and epoch_us(b.ts) - epoch_us(a.ts) <= 1800000000",
+)
+def _(spark, d) -> DataFrame:
+    e = streams.events(spark, d)
+    return relational.follows(e.where("event_type = 'view'"), e.where("event_type = 'click'"), ["y"], 1800)
+
+
+_REPORTED = f"""s as ({SQL["P"]}), c as (select x, y, count(*) as f from s group by x, y), a as (select x, count(*) as fx from s group by x), b as (select y, count(*) as fy from s group by y),
+ g as (select i, j from (select unnest(range(1, 11)) as i), (select unnest(range(1, 11)) as j)),
+ r as (select distinct i::int as k_phi, j::int as k_psi, c.x from g, c join a on a.x = c.x join b on b.y = c.y where (f - 1) * 10 >= i * fx and (f - 1) * 10 >= j * fy)"""
+
+
+@query("grid_pivot", f"with {_REPORTED} select k_phi, " + ", ".join(f"cast(sum(case when k_psi = {k} then 1 else 0 end) as bigint) as psi_{k}" for k in range(1, 11)) + " from r group by k_phi")
+def _(spark, d) -> DataFrame:
+    return relational.grid_table(workloads.reported(streams.planted(spark, d)))
+
+
+@query("grid_unpivot", f"with {_REPORTED} select p.k_phi, 'psi_' || q.k as setting, (select count(*) from r where r.k_phi = p.k_phi and r.k_psi = q.k) as n from (select distinct k_phi from r) p, (select unnest(range(1, 11)) as k) q")
+def _(spark, d) -> DataFrame:
+    return relational.grid_rows(relational.grid_table(workloads.reported(streams.planted(spark, d))))
+
+
+@query("grid_report", f"with {_REPORTED} select k_phi, k_psi, count(distinct x) as publishers from r group by grouping sets ((k_phi, k_psi), (k_phi), (k_psi), ())")
+def _(spark, d) -> DataFrame:
+    return relational.grid_report(workloads.reported(streams.planted(spark, d)))
+
+
+@query("sampled_exact", f"with s as (select x, y from ({SQL['PS']}) where seq % 4 = 0), c as (select x, y, count(*) as fxy from s group by x, y), fx as (select x, count(*) as fx from s group by x), fy as (select y, count(*) as fy from s group by y) select c.x, c.y, c.fxy, fx.fx, fy.fy from c join fx on c.x = fx.x join fy on c.y = fy.y where (c.fxy - 1) * 10 >= fx.fx and (c.fxy - 1) * 10 >= fy.fy")
+def _(spark, d) -> DataFrame:
+    return exact.correlations(relational.every_kth(streams.planted_ordered(spark, d), 4), T)
+
+
+@query("stratified_sample", f"select x, count(*) as n from (select x, row_number() over (partition by x order by seq) as n from ({SQL['PS']})) where (n - 1) % 10 = 0 group by x")
+def _(spark, d) -> DataFrame:
+    return relational.stratified(streams.planted_ordered(spark, d), 10).groupBy("x").agg(F.count("*").alias("n"))
+
+
+@query("top_addresses", f"select x, y, fxy, rank::int as rank from (select x, y, count(*) as fxy, row_number() over (partition by x order by count(*) desc, y) as rank from ({SQL['P']}) group by x, y) where rank <= 3")
+def _(spark, d) -> DataFrame:
+    return reports.top_addresses(streams.planted(spark, d), 3)
+
+
+@query("approximate_profile")
+def _(spark, d) -> DataFrame:
+    return relational.approximate_profile(streams.planted(spark, d))

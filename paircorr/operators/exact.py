@@ -65,6 +65,15 @@ def correlations(s: DataFrame, t: Thresholds = Thresholds(), strategy: str = "pr
     return df.where(passes(F.col("fxy"), F.col("fy"), bar, t.comparator)).select("x", "y", "fxy", "fx", "fy")
 
 
+def of_counts(c: DataFrame, t: Thresholds = Thresholds()) -> DataFrame:
+    """All pairs that pass both tests, from pre-counted traffic ``(x, y, cnt)``; equal pairs may come in several rows."""
+    c = c.groupBy("x", "y").agg(F.sum("cnt").alias("fxy"))
+    fx = c.groupBy("x").agg(F.sum("fxy").alias("fx"))
+    cand = c.join(fx, "x").where(passes(F.col("fxy"), F.col("fx"), t.x, t.comparator))
+    fy = c.join(cand.select("y").distinct(), "y", "left_semi").groupBy("y").agg(F.sum("fxy").alias("fy"))
+    return cand.join(fy, "y").where(passes(F.col("fxy"), F.col("fy"), t.y, t.comparator)).select("x", "y", "fxy", "fx", "fy")
+
+
 def correlations_nd(df: DataFrame, dims: list[str], thetas: list[str], comparator: str = "strict") -> DataFrame:
     """Tuples that are frequent for the value of each of their dimensions."""
     c = df.dropna(subset=dims).groupBy(*dims).agg(F.count("*").alias("f"))

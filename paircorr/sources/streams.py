@@ -99,7 +99,6 @@ def with_seq(df: DataFrame, order: list[str], name: str = "seq") -> DataFrame:
     Rows are range-partitioned and written with their place in their range; ranges then start where the
     ones before them end. Only one number per range is joined.
     """
-    spark = df.sparkSession
     parts = df.repartitionByRange(*order).withColumn("_range", F.spark_partition_id())
     ranked = parts.withColumn("_place", F.row_number().over(Window.partitionBy("_range").orderBy(*order)))
     kept = written(ranked, "seq")
@@ -107,7 +106,6 @@ def with_seq(df: DataFrame, order: list[str], name: str = "seq") -> DataFrame:
     # one row per range, of which there are as many as shuffle partitions
     starts = sizes.withColumn("_start", F.sum("_n").over(Window.partitionBy(F.lit(0)).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)))
     out = kept.join(F.broadcast(starts.select("_range", F.coalesce("_start", F.lit(0)).alias("_start"))), "_range")
-    assert spark
     return out.withColumn(name, (F.col("_start") + F.col("_place")).cast("long")).drop("_range", "_place", "_start")
 
 

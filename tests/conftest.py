@@ -43,10 +43,11 @@ def duck(sf):
 
 def rows(df):
     """Rows of a pandas frame as sorted tuples, columns by name."""
-    import math
-
     def plain(v):
         v = v.item() if hasattr(v, "item") else v
-        return None if v is None or isinstance(v, float) and math.isnan(v) else v
+        if v is None or v != v:
+            return None
+        # pandas turns whole numbers to floats where some are missing
+        return int(v) if isinstance(v, float) and v.is_integer() else v
 
     return sorted((tuple(plain(v) for v in r) for r in df[sorted(df.columns)].itertuples(index=False)), key=repr)
