@@ -7,9 +7,11 @@ allowed errors, so each chunk is indexed once per way of leaving that many symbo
 the distance meets under some key. Pairs are then confirmed on full sets.
 
 Within a key no pairs are listed. Equal sets are one class from the start; then all members of a key are
-held against its smallest member, links found so far are contracted to components, and only members outside
-the component of a key's smallest member are held against the others of the key. A link that can still
-join two components is never left out.
+held against its smallest member and links found so far are contracted to components. What may still join two
+components is a pair of one key, of two components, within the signature distance: a semi join marks the members
+that have such a partner, and marked members are compared on their sets in blocks, by products of incidence
+matrices. A block gives at most a spanning forest of the components it joins, so neither the groups of
+copies nor many unlike documents that share a passage are ever spelled out as pairs.
 """
 
 from __future__ import annotations
@@ -119,7 +121,7 @@ def _signed(docs: DataFrame, words: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            n, h1, h2, sig = [], [], [], []
+            n, h1, h2, sig, low = [], [], [], [], []
             for t in b.column(1):
                 s = shingle_set(t.as_py(), words)
                 n.append(len(s))
@@ -127,12 +129,14 @@ def _signed(docs: DataFrame, words: int) -> DataFrame:
                     raw = xxhash.xxh3_128_digest(s.tobytes())
                     h1.append(int.from_bytes(raw[:8], "little", signed=True))
                     h2.append(int.from_bytes(raw[8:], "little", signed=True))
-                    sig.append(signature(s).tobytes())
+                    symbols = signature(s)
+                    sig.append(symbols.view("<i8"))
+                    low.append(_packed(symbols))
                 else:
-                    h1.append(None), h2.append(None), sig.append(None)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(h1, pa.int64()), pa.array(h2, pa.int64()), pa.array(sig, pa.binary())], names=["id", "n", "h1", "h2", "sig"])
+                    h1.append(None), h2.append(None), sig.append(None), low.append(None)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(h1, pa.int64()), pa.array(h2, pa.int64()), pa.array(sig, pa.list_(pa.int64())), pa.array(low, pa.list_(pa.int64()))], names=["id", "n", "h1", "h2", "sig", "low"])
 
-    return docs.mapInArrow(run, f"id {docs.schema['id'].dataType.simpleString()}, n bigint, h1 bigint, h2 bigint, sig binary")
+    return docs.mapInArrow(run, f"id {docs.schema['id'].dataType.simpleString()}, n bigint, h1 bigint, h2 bigint, sig array<bigint>, low array<bigint>")
 
 
 def _indexed(reps: DataFrame, plan: list) -> DataFrame:
@@ -142,7 +146,7 @@ def _indexed(reps: DataFrame, plan: list) -> DataFrame:
         for b in batches:
             for at in range(0, b.num_rows, 2000):
                 some = b.slice(at, 2000)
-                sig = np.frombuffer(b"".join(some.column(2).to_pylist()), "<u2").reshape(some.num_rows, -1)
+                sig = np.asarray(some.column(2).flatten()).astype("<i8").view("<u2").reshape(some.num_rows, -1)
                 k = keys(sig, plan)
                 times = np.repeat(np.arange(some.num_rows), k.shape[1])
                 yield pa.RecordBatch.from_arrays([pa.array(k.ravel(), pa.int64()), some.column(0).take(pa.array(times)), some.column(1).take(pa.array(times))], names=["key", "id", "n"])
@@ -178,6 +182,122 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, similarity: tuple[int, int]) -
     return both.mapInArrow(run, f"a {kind}, b {kind}")
 
 
+#: Bits of a symbol that the semi join looks at: what differs there differs, so no pair within the radius is lost.
+NIBBLE = 4
+
+
+def _packed(symbols: np.ndarray) -> np.ndarray:
+    """The low bits of every symbol, sixteen to a 64-bit word."""
+    low = (symbols & 15).astype(np.uint8)
+    return (low[..., 0::2] | (low[..., 1::2] << 4)).astype(np.uint8).view("<i8")
+
+
+def _distance(a: str, b: str) -> str:
+    """Symbols whose packed bits differ between ``a0, a1, ..`` and ``b0, b1, ..``: each lane of the difference is folded to its lowest bit."""
+    each = []
+    for w in range(SYMBOLS * NIBBLE // 64):
+        x = f"({a}{w} ^ {b}{w})"
+        y = f"({x} | shiftrightunsigned({x}, 2))"
+        each.append(f"bit_count(({y} | shiftrightunsigned({y}, 1)) & {0x1111111111111111}L)")
+    return " + ".join(each)
+
+
+def _within(left: DataFrame, right: DataFrame, radius: int, similarity: tuple[int, int]) -> DataFrame:
+    """Rows of ``left(key, id, n, c, p0, ..)`` that have a partner of another component in ``right`` under the same key and within the radius."""
+    r = right.toDF(*(f"_{c}" for c in right.columns))
+    cond = f"key = _key and c <> _c and {similarity[1]} * least(n, _n) >= {similarity[0]} * greatest(n, _n) and {_distance('p', '_p')} <= {radius}"
+    return left.join(r, F.expr(cond), "left_semi")
+
+
+def _common(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each left with each right set, by products of incidence matrices over the shingles that occur twice."""
+    flat = np.concatenate([*left, *right])
+    words, times = np.unique(flat, return_counts=True)
+    words = words[times > 1]
+    out = np.zeros((len(left), len(right)), np.float32)
+    for at in range(0, len(words), 8192):
+        some = words[at : at + 8192]
+
+        def incidence(sets: list[np.ndarray], some=some) -> np.ndarray:
+            m = np.zeros((len(sets), len(some)), np.float32)
+            for r, s in enumerate(sets):
+                s = s[np.searchsorted(s, some[0]) : np.searchsorted(s, some[-1], side="right")]
+                k = np.searchsorted(some, s)
+                m[r, k[some[k] == s]] = 1
+            return m
+
+        out += incidence(left) @ incidence(right).T
+    return out
+
+
+BLOCK = 384
+
+
+def _joining(marked: DataFrame, sets: DataFrame, similarity: tuple[int, int]) -> DataFrame:
+    """Links ``(a, b)`` that join components among the marked members ``(key, id, c)`` of each key; of each block a spanning forest."""
+    num, den = similarity
+    kind = marked.schema["id"].dataType.simpleString()
+    size = marked.groupBy("key").agg(F.count("*").alias("size"))
+    rows = marked.join(size, "key").withColumn("nb", F.ceil(F.col("size") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("nb")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    rows = rows.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "id", "c").join(sets, "id")
+    rows = rows.select("key", "i", "j", "block", "id", "c", "set").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+
+    def forest(ids: list, comp: list, block: np.ndarray, got: list[np.ndarray], i: int, j: int) -> Iterator[tuple]:
+        left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
+        if not len(left) or not len(right):
+            return
+        size = np.array([len(s) for s in got])
+        common = _common([got[r] for r in left], [got[r] for r in right])
+        a, b = np.nonzero(den * common >= num * (size[left][:, None] + size[right][None, :] - common))
+        up: dict = {}
+
+        def top(c):
+            while up.get(c, c) != c:
+                c = up[c]
+            return c
+
+        for r, s in zip(left[a].tolist(), right[b].tolist(), strict=True):
+            if comp[r] != comp[s]:
+                u, w = top(comp[r]), top(comp[s])
+                if u != w:
+                    up[max(u, w)] = min(u, w)
+                    yield (ids[r], ids[s]) if ids[r] < ids[s] else (ids[s], ids[r])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+
+        def groups(t: pa.Table, last: bool):
+            k = np.stack([np.asarray(t.column(c)).astype(np.int64) for c in ("key", "i", "j")], axis=1)
+            cuts = np.flatnonzero((k[1:] != k[:-1]).any(1)) + 1
+            bounds = [0, *cuts.tolist(), len(k)]
+            upto = len(bounds) - 1 if last else len(bounds) - 2
+            a, b = [], []
+            block, ids, comp = np.asarray(t.column("block")), t.column("id").to_pylist(), t.column("c").to_pylist()
+            raw = t.column("set").to_pylist()
+            for g in range(upto):
+                lo, hi = bounds[g], bounds[g + 1]
+                if hi - lo > 1 and len(set(comp[lo:hi])) > 1:
+                    for x, y in forest(ids[lo:hi], comp[lo:hi], block[lo:hi], [np.frombuffer(s, np.uint64) for s in raw[lo:hi]], int(k[lo, 1]), int(k[lo, 2])):
+                        a.append(x), b.append(y)
+            return a, b, bounds[upto]
+
+        kind_of = None
+        for batch in batches:
+            kind_of = batch.schema.field("id").type
+            t = pa.Table.from_batches([batch])
+            held = t if held is None else pa.concat_tables([held, t])
+            if held.num_rows:
+                a, b, done = groups(held, False)
+                held = held.slice(done)
+                yield pa.RecordBatch.from_arrays([pa.array(a, kind_of), pa.array(b, kind_of)], names=["a", "b"])
+        if held is not None and held.num_rows:
+            a, b, _ = groups(held, True)
+            yield pa.RecordBatch.from_arrays([pa.array(a, kind_of), pa.array(b, kind_of)], names=["a", "b"])
+
+    return rows.mapInArrow(run, f"a {kind}, b {kind}")
+
+
 def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, similarity: tuple[int, int] = SIMILARITY) -> DataFrame:
     """``id, n_shingles, component`` per row of ``docs`` with an id: component is the smallest id reachable over links.
 
@@ -190,7 +310,7 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where("id is not null")
     signed = written(_signed(rows, words), "nd-signed")
     plan = chunk_plan(radius_for(similarity[0] / similarity[1]))
-    reps = written(signed.where("n > 0").groupBy("h1", "h2").agg(F.min(F.struct("id", "n", "sig")).alias("r")).select("h1", "h2", "r.id", "r.n", "r.sig"), "nd-reps")
+    reps = written(signed.where("n > 0").groupBy("h1", "h2").agg(F.min(F.struct("id", "n", "sig", "low")).alias("r")).select("h1", "h2", "r.id", "r.n", "r.sig", "r.low"), "nd-reps")
     index = written(_indexed(reps.dropDuplicates(["id"]), plan), "nd-index")
 
     lead = index.groupBy("key").agg(F.min(F.struct("id", "n")).alias("m"), F.count("*").alias("size")).where("size > 1").select("key", F.col("m.id").alias("m"), F.col("m.n").alias("mn"))
@@ -206,16 +326,17 @@ def classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wor
     links = written(_confirmed(stars, sets, similarity), "nd-links")
     comp = components(links)
 
-    # members outside the component of their key's smallest member, against the rest of the key
+    # what may still join two components: members of a key with a partner of another component within the distance
     own = shared.select("key", "id", "n", "m").join(comp.select("id", F.col("root").alias("c")), "id", "left").select("key", "id", "n", "m", F.coalesce("c", "id").alias("c"))
     of_lead = own.where("id = m").select("key", F.col("c").alias("lead_c"))
-    own = written(own.join(of_lead, "key"), "nd-own")
-    minor = own.where("c <> lead_c and id <> m").select("key", F.col("id").alias("a"), F.col("n").alias("an"), F.col("c").alias("ac"))
-    rest = own.where("id <> m").select("key", F.col("id").alias("b"), F.col("n").alias("bn"), F.col("c").alias("bc"))
-    keyed = rest.join(minor.select("key").distinct(), "key", "left_semi")
-    more = minor.join(keyed, "key").where("ac <> bc").where(f"{similarity[1]} * least(an, bn) >= {similarity[0]} * greatest(an, bn)")
-    more = more.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    links2 = written(_confirmed(more, sets, similarity), "nd-links2")
+    own = own.join(of_lead, "key").select("key", "id", "n", "c", (F.col("c") != F.col("lead_c")).alias("apart"))
+    mixed = own.groupBy("key").agg(F.max("apart").alias("any")).where("any").select("key")
+    packed = reps.dropDuplicates(["id"]).select("id", *(F.col("low")[w].alias(f"p{w}") for w in range(SYMBOLS * NIBBLE // 64)))
+    own = written(own.join(mixed, "key", "left_semi").join(packed, "id").select("key", "id", "n", "c", "apart", *packed.columns[1:]), "nd-own")
+    radius = radius_for(similarity[0] / similarity[1])
+    apart = _within(own.where("apart"), own, radius, similarity)
+    both = written(apart.unionByName(_within(own, apart, radius, similarity)).select("key", "id", "c").distinct(), "nd-marked")
+    links2 = written(_confirmed(_joining(both, sets, similarity).distinct(), sets, similarity), "nd-links2")
     if not links2.isEmpty():
         comp = components(links.unionByName(links2))
     named = reps.select("h1", "h2", F.col("id").alias("rep")).join(comp.select(F.col("id").alias("rep"), "root"), "rep", "left").select("h1", "h2", F.coalesce("root", "rep").alias("component"))
