@@ -28,7 +28,9 @@ DEPTH = 5
 SLOTS = 1 << 22
 HEAVY = 1 << 18
 EDGE = 255
+#: Bytes of text that a worker counts and scores at a time.
 FLUSH = 8 << 20
+SCORED = 3 << 20
 REMEMBERED = 400_000
 
 
@@ -141,14 +143,14 @@ class Tree:
 
     def __init__(self, depth: int, slots: int, d, ctx, node, n, stop, p1):
         self.depth, self.slots = depth, slots
-        place = _place(d, ctx, node)
-        at = (place & np.uint64(slots - 1)).astype(np.int64)
-        order = np.lexsort((place, n))  # the most seen node comes last and stays
         self.tag = np.zeros(slots, np.uint16)
         self.stop, self.p1 = np.zeros(slots, np.float32), np.zeros(slots, np.float32)
-        tag = self._tag(place)
-        self.tag[at[order]] = tag[order]
-        self.stop[at[order]], self.p1[at[order]] = stop[order], p1[order]
+        order = np.lexsort((ctx, node, d, n))  # the most seen node comes last and stays; ties go by name
+        for i in range(0, len(order), 1 << 18):
+            some = order[i : i + (1 << 18)]
+            place = _place(d[some], ctx[some], node[some])
+            at = (place & np.uint64(slots - 1)).astype(np.int64)
+            self.tag[at], self.stop[at], self.p1[at] = self._tag(place), stop[some], p1[some]
 
     @staticmethod
     def _tag(place: np.ndarray) -> np.ndarray:
@@ -233,7 +235,7 @@ def _scored(docs: DataFrame, told, depth: int) -> DataFrame:
             for r, i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
                 rows.append(r), ids.append(i), held.append((t.as_py() or "").encode("utf-8", "surrogatepass"))
                 size += len(held[-1])
-                if size >= FLUSH:
+                if size >= SCORED:
                     yield from out()
                     held, rows, ids, size = [], [], [], 0
         if held:
@@ -267,7 +269,8 @@ def score_texts(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col
     kept = top_of.select("x.*").toArrow()
     col = lambda c: kept.column(c).to_numpy()
     code = col("name")
-    model = Tree(depth, slots, (code >> 8) & 7, code >> 11, code & 255, col("n"), col("stop"), col("p1"))
+    model = Tree(depth, slots, ((code >> 8) & 7).astype(np.uint8), code >> 11, (code & 255).astype(np.uint8), col("n"), col("stop"), col("p1"))
+    del kept, code
     told = spark.sparkContext.broadcast((model, top.column("key").to_numpy(), np.log10(top.column("n").to_numpy() + 0.5), n_train, v))
 
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.col(text_col).alias("text"))
