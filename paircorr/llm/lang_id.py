@@ -93,22 +93,36 @@ def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: f
     if not names:
         return Model([], np.zeros((buckets, 0), np.float32), orders)
     get = _spectrum(orders, buckets)
-    sets = [get(t) for t in texts]
+    # all sets end to end, as 32-bit numbers: the largest thing held while fitting
+    sizes = np.zeros(len(texts), np.int64)
+    flat = []
+    for i, t in enumerate(texts):
+        flat.append(get(t).astype(np.int32))
+        sizes[i] = len(flat[-1])
     by_lang = {n: [i for i, x in enumerate(langs) if x == n] for n in names}
     each = max(1, landmarks // len(names))
     marks = [i for n in names for i in by_lang[n][:each]]
-    base = np.zeros((len(marks), buckets), np.float32)
-    for r, i in enumerate(marks):
-        base[r, sets[i]] = 1 / np.sqrt(max(1, len(sets[i])))
-    kernel = np.stack([base[:, s].sum(1) / np.sqrt(max(1, len(s))) for s in sets]).astype(float)
-    value, vector = np.linalg.eigh(base @ base.T + 1e-6 * np.eye(len(marks)))
+    marked = [flat[i] for i in marks]
+    starts, flat = np.concatenate([[0], np.cumsum(sizes)[:-1]]), np.concatenate(flat)
+    root = np.sqrt(np.maximum(1, sizes))
+    kernel = np.zeros((len(texts), len(marks)))
+    seen = np.zeros(buckets, np.uint8)
+    for j, s in enumerate(marked):
+        seen[s] = 1
+        kernel[:, j] = np.add.reduceat(seen[flat], starts, dtype=np.int64)
+        seen[s] = 0
+    kernel /= root[:, None] * root[marks][None, :]
+    value, vector = np.linalg.eigh(kernel[marks] + 1e-6 * np.eye(len(marks)))
     whiten = vector / np.sqrt(np.maximum(value, 1e-6))
-    phi = np.c_[kernel @ whiten]
+    phi = kernel @ whiten
     target = np.where(np.array(langs)[:, None] == np.array(names)[None, :], 1.0, -1.0)
     # balanced rows: each language weighs the same, however many rows it has
     balance = np.array([len(langs) / (len(names) * len(by_lang[x])) for x in langs])[:, None]
-    w = np.linalg.solve(phi.T @ (balance * phi) + ridge * len(texts) * np.eye(phi.shape[1]), phi.T @ (balance * target))
-    return Model(names, (base.T @ (whiten @ w)).astype(np.float32), orders)
+    w = whiten @ np.linalg.solve(phi.T @ (balance * phi) + ridge * len(texts) * np.eye(phi.shape[1]), phi.T @ (balance * target))
+    weight = np.zeros((buckets, len(names)), np.float32)
+    for j, s in enumerate(marked):
+        weight[s] += (w[j] / root[marks[j]]).astype(np.float32)
+    return Model(names, weight, orders)
 
 
 def training_sample(docs: DataFrame, where: Column | None, id_col: str, text_col: str, lang_col: str, rows: int) -> list:
