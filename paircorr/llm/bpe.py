@@ -18,8 +18,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 from paircorr.llm.common import ship, widened
 
-#: Entries that a worker remembers of each kind before it starts anew.
-REMEMBERED = 400_000
+#: Entries that a worker remembers of each kind before it starts anew, and rows it turns at a time.
+REMEMBERED = 300_000
+ROWS = 1000
 LONGEST_REMEMBERED = 48
 
 _codecs: dict = {}
@@ -67,7 +68,7 @@ class Codec:
         path, tried, at, k = [], [], 0, len(starting[0]) - 1
         while at < n:
             here, before = starting[at], path[-1][0] if path else None
-            while k >= 0 and (closed[here[k][1]] or before is not None and not fits[before, here[k][0]]):
+            while k >= 0 and (closed[here[k][1]] or before is not None and not fits[before << 32 | here[k][0]]):
                 k -= 1
             if k >= 0:
                 path.append((here[k][0], at))
@@ -91,11 +92,13 @@ class _Fits(dict):
     def __init__(self, codec: Codec):
         self.codec = codec
 
-    def __missing__(self, pair: tuple[int, int]) -> bool:
-        if len(self) >= 4 * REMEMBERED:
+    def __missing__(self, pair: int) -> bool:
+        """``pair``: the left id in the upper 32 bits, the right id in the lower ones."""
+        if len(self) >= 2 * REMEMBERED:
             self.clear()
+        left, right = pair >> 32, pair & 0xFFFFFFFF
         token = self.codec.token
-        self[pair] = out = self.codec.merged(token[pair[0]] + token[pair[1]]) == list(pair)
+        self[pair] = out = self.codec.merged(token[left] + token[right]) == [left, right]
         return out
 
 
@@ -139,7 +142,7 @@ def encode_decode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path, pattern)
-        for b in batches:
+        for b in (b.slice(at, ROWS) for b in batches for at in range(0, max(1, b.num_rows), ROWS)):
             n, ids_sha, back_sha, ids = [], [], [], []
             for text in b.column(1):
                 got = c.encode(text.as_py() or "")

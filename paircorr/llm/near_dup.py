@@ -36,7 +36,7 @@ SIMILARITY = (80, 100)
 MARGIN = 3.7
 #: Ids that may be broadcast (8 bytes each); beyond, the join is shuffled.
 BROADCAST_IDS = 2_000_000
-REMEMBERED = 500_000
+REMEMBERED = 200_000
 
 _seeds = np.random.default_rng(20)
 _A = (_seeds.integers(0, 1 << 31, 256, dtype=np.int64) * 2 + 1).astype(np.uint32)
