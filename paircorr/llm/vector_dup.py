@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from paircorr.llm.common import components, ship, written
 
 COSINE = 0.93
-PROBES = 3
+PROBES = 6
 BLOCK = 256
 #: Expected recall of a pair at the threshold, and the number of tables that may be spent on it.
 RECALL = 0.997
@@ -100,8 +100,8 @@ def tables_for(dim: int, hashes: int, cosine: float = COSINE, probes: int = PROB
 
 
 def hashes_for(rows: int, dim: int) -> int:
-    """Hashes a table, so that an even spread leaves about a vector a bucket."""
-    return max(1, min(6, math.ceil(math.log(max(2, rows)) / math.log(2 * max(2, dim)))))
+    """Hashes a table, so that an even spread files a vector under about a bucket in sixteen that another one is in."""
+    return max(1, min(6, math.ceil(math.log(max(2, rows) * PROBES * 16) / math.log(2 * max(2, dim)))))
 
 
 def _filed(vectors: DataFrame, tables: int, hashes: int, probes: int) -> DataFrame:
