@@ -31,7 +31,8 @@ EDGE = 255
 #: Bytes of text that a worker counts and scores at a time.
 FLUSH = 8 << 20
 SCORED = 3 << 20
-REMEMBERED = 400_000
+CELL_BITS = 21
+REMEMBERED = 200_000
 
 
 class _Words(dict):
@@ -152,6 +153,12 @@ class Tree:
             at = (place & np.uint64(slots - 1)).astype(np.int64)
             self.tag[at], self.stop[at], self.p1[at] = self._tag(place), stop[some], p1[some]
 
+    def cells(self) -> tuple[np.ndarray, np.ndarray]:
+        """Remembered n-grams and their values, empty at first."""
+        if not hasattr(self, "_cells"):
+            self._cells = np.full(1 << CELL_BITS, np.iinfo(np.uint64).max, np.uint64), np.zeros(1 << CELL_BITS)
+        return self._cells
+
     @staticmethod
     def _tag(place: np.ndarray) -> np.ndarray:
         return ((place >> np.uint64(48)) | np.uint64(1)).astype(np.uint16)
@@ -184,19 +191,17 @@ def _scored(docs: DataFrame, told, depth: int) -> DataFrame:
 
     def scores(held: list[bytes], tree: Tree) -> np.ndarray:
         key = grams(held, depth)
-        some = np.unique(key)
-        value = tree.log10(some)
-        # a direct table answers most places; places of n-grams that share a cell are searched
-        cells = 1 << 21
+        # a direct table that lasts for the task answers most places; the rest is worked out once per n-gram
+        own, value = tree.cells()
         with np.errstate(over="ignore"):
-            cell = lambda x: ((x * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(43)).astype(np.int64)
-            own, table = np.full(cells, np.iinfo(np.uint64).max, np.uint64), np.zeros(cells)
-            c = cell(some)
-            own[c], table[c] = some, value
+            cell = lambda x: ((x * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - CELL_BITS)).astype(np.int64)
             c = cell(key)
-        out, missed = table[c], np.flatnonzero(own[c] != key)
-        if len(missed):
-            out[missed] = value[np.searchsorted(some, key[missed])]
+            out, missed = value[c], np.flatnonzero(own[c] != key)
+            if len(missed):
+                some, back = np.unique(key[missed], return_inverse=True)
+                found = tree.log10(some)
+                out[missed] = found[back]
+                own[cell(some)], value[cell(some)] = some, found
         size = np.array([len(t) + 1 for t in held])
         return np.add.reduceat(out, np.concatenate([[0], np.cumsum(size)[:-1]]))
 
