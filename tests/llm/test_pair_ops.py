@@ -266,6 +266,18 @@ def test_context_tree_equals_the_definition(spark):
     assert all(abs(few[i] - got[i]["base_score"]) < 1e-9 for i in few)
 
 
+def test_context_tree_keeps_every_node(spark):
+    # so many nodes that a good part of them would meet another in 2^22 hashed slots
+    r = np.random.default_rng(3)
+    seen = bytes(r.integers(97, 123, 300).astype(np.uint8)).decode()
+    train = [bytes(r.integers(97, 123, 1000).astype(np.uint8)).decode() for _ in range(260)] + [seen]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(train)], "doc_id long, text string").repartition(4)
+    got = {x["id"]: x["score"] for x in ctw.score_texts(df, df.doc_id >= 0, depth=3).collect()}
+    for i in (0, 260):
+        want = direct_ctw([t.encode() for t in train], train[i].encode(), 3)
+        assert abs(got[i] - want) < 1e-6 * abs(want)
+
+
 def test_context_tree_edges(spark):
     assert ctw.score_texts(spark.createDataFrame([], "doc_id long, text string"), __import__("pyspark").sql.functions.lit(True)).collect() == []
     one = ctw.score_texts(spark.createDataFrame([(1, "ab"), (1, "ab")], "doc_id long, text string"), __import__("pyspark").sql.functions.lit(False)).collect()
