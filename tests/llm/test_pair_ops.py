@@ -278,6 +278,19 @@ def test_context_tree_keeps_every_node(spark):
         assert abs(got[i] - want) < 1e-6 * abs(want)
 
 
+def test_every_ngram_has_its_own_value(spark):
+    # two hashed placements once lost nodes one after the other
+    r = np.random.default_rng(5)
+    keys = np.unique(r.integers(0, 1 << 32, 20000))
+    counts = spark.createDataFrame([(int(k), 1 + int(k) % 3) for k in keys], "key long, n long")
+    got = ctw.gram_values(counts, 3).toPandas()
+    assert sorted(got["key"]) == keys.tolist() and (got["value"] < 0).all()
+    ctx = int(keys[0]) >> 8
+    one = spark.createDataFrame([(int(k), 1 + int(k) % 3) for k in keys if k >> 8 != ctx] + [((ctx << 8) | b, 0) for b in range(256)], "key long, n long")
+    some = ctw.gram_values(one, 3).toPandas()
+    assert abs((10 ** some[some["key"] // 256 == ctx]["value"]).sum() - 1) < 1e-9
+
+
 def test_context_tree_edges(spark):
     assert ctw.score_texts(spark.createDataFrame([], "doc_id long, text string"), __import__("pyspark").sql.functions.lit(True)).collect() == []
     one = ctw.score_texts(spark.createDataFrame([(1, "ab"), (1, "ab")], "doc_id long, text string"), __import__("pyspark").sql.functions.lit(False)).collect()
