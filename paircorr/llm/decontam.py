@@ -5,6 +5,9 @@ blocks; by the generalised pigeonhole principle every window within the radius o
 to the block's allowed errors, and the item side lists those variants. Windows so found are verified by
 the exact weighted similarity of their word shingles.
 
+A changed or cut end may move a fingerprint beyond the radius while the similarity still passes. So windows are also held against every item
+with which they share one of its rarest shingles, as many as a window that passes cannot all miss (``_telling``).
+
 Which windows are fingerprinted: a window that passes the verification shares at least a shingle with its
 item, so windows are laid where a text has a shingle of the benchmark, aligned with the place it has in the item.
 This loses no window that could pass by more than what the alignment of another shared shingle gives.
@@ -14,7 +17,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from paircorr.llm.common import written
@@ -84,6 +87,15 @@ def similarity(a: Column, b: Column) -> Column:
     return common / (F.size(a) + F.size(b) - common)
 
 
+def _telling(items: DataFrame, least: float) -> DataFrame:
+    """``item, len, h``: of each item's n shingles the n - ceil(least n) + 1 rarest; a window without any of them shares too few to pass."""
+    one = items.select("item", "len", "sh", F.explode("sh").alias("h"))
+    often = one.groupBy("h").agg(F.count("*").alias("n"))
+    place = F.row_number().over(Window.partitionBy("item", "sh").orderBy("n", "h"))
+    n = F.size("sh")
+    return one.join(often, "h").withColumn("place", place).where(F.col("place") <= n - F.ceil(n * least - 1e-9) + 1).select("item", "len", "h").distinct()
+
+
 def _small(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
@@ -119,7 +131,10 @@ def leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_co
     table = items.select("item", "len", "fp", F.explode(_variants(F.col("fp"), radius)).alias("v")).select("item", "len", "fp", "v.block", "v.value")
     near = windows.select("t1", "t2", "start", "len", "wfp", F.explode(_blocks(F.col("wfp"))).alias("v")).select("t1", "t2", "start", "len", "wfp", "v.block", "v.value")
     near = near.join(_small(written(table, "leak-table")), ["len", "block", "value"]).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("wfp"))) <= radius)
-    near = near.select("t1", "t2", "start", "len", "item").distinct()
+    telling = written(_telling(items.select("item", "len", "sh").distinct(), least), "leak-telling")
+    told = windows.select("t1", "t2", "start", "len", F.explode(F.array_distinct("wsh")).alias("h")).join(_small(telling), ["len", "h"])
+    cols = ["t1", "t2", "start", "len", "item"]
+    near = near.select(cols).unionByName(told.select(cols)).distinct()
     judged = near.join(windows.select("t1", "t2", "start", "len", "wsh"), ["t1", "t2", "start", "len"]).join(_small(items.select("item", "len", "sh").distinct()), ["item", "len"])
     judged = judged.withColumn("similarity", similarity(F.col("wsh"), F.col("sh"))).where(F.col("similarity") >= least)
     best = judged.groupBy("t1", "t2", "item").agg(F.max(F.struct("similarity", (-F.col("start")).alias("back"), "len")).alias("b"))

@@ -192,6 +192,20 @@ def test_leaks_equal_brute_force(spark):
     assert decontam.search(spark.createDataFrame([], "doc_id long, text string"), b).collect() == []
 
 
+def test_leaks_with_a_changed_end_are_found(spark):
+    r = random.Random(9)
+    vocab = ["v%d" % k for k in range(3000)]
+    items = [(i, " ".join(r.choices(vocab, k=r.randint(50, 59)))) for i in range(200)]
+    docs = []
+    for i, t in items:
+        w = t.split()
+        k = (len(w) - 4) // 9
+        docs.append((i, " ".join(r.choices(vocab, k=20) + w[:-k] + r.choices(vocab, k=20 + k))))
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    got = {(x["id"], x["item"]) for x in decontam.search(d, b).collect()}
+    assert len(got) == 200 and got == set(brute_leaks(docs, items))
+
+
 def test_block_bounds_cover_the_radius():
     for radius in range(4, 20):
         assert sum(e + 1 for e in decontam.block_bounds(radius)) == radius + 1
