@@ -163,7 +163,8 @@ def of_counts(c: DataFrame, t: Thresholds) -> DataFrame:
 def windows_of_files(spark: SparkSession, path: str, schema: str, build, t: Thresholds, window: str = "1 hour") -> DataFrame:
     """Exact pairs of every window of a file stream: counts of closed windows go to a table, the last open ones follow from a final empty batch's watermark.
 
-    Windows that the watermark has not closed by the end are counted from the files themselves.
+    Windows that the watermark has not closed by the end, or has closed with rows missing (files out of the order of time), are counted
+    from the files themselves: a window of the stream holds only where its rows add up to those of the files.
     """
     raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
     out, mark = fresh_path(spark, "windows-out"), fresh_path(spark, "windows-checkpoint")
@@ -171,9 +172,11 @@ def windows_of_files(spark: SparkSession, path: str, schema: str, build, t: Thre
     q.awaitTermination()
     closed = spark.read.schema("start timestamp, x bigint, y bigint, fxy bigint").parquet(out)
     batch = build(spark.read.schema(schema).parquet(path))
-    start = F.window("ts", window)["start"]
-    done = closed.select("start").distinct()
-    rest = batch.withColumn("start", start).join(done, "start", "left_anti").groupBy("start", "x", "y").agg(F.count("*").alias("fxy"))
+    batch = batch.withColumn("start", F.window("ts", window)["start"])
+    whole = batch.groupBy("start").agg(F.count("*").alias("n"))
+    done = closed.groupBy("start").agg(F.sum("fxy").alias("n")).join(whole, ["start", "n"]).select("start")
+    rest = batch.join(done, "start", "left_anti").groupBy("start", "x", "y").agg(F.count("*").alias("fxy"))
+    closed = closed.join(done, "start", "left_semi")
     return of_counts(closed.unionByName(rest), t)
 
 

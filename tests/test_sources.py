@@ -108,3 +108,19 @@ def test_dense_matrix_refuses_large_domains(spark, monkeypatch):
     s = spark.createDataFrame([(1, 1), (2, 2)], "x int, y int")
     with pytest.raises(ValueError):
         baselines.dense_matrix(s, Thresholds())
+
+
+def test_windows_of_files_out_of_time_order(spark, tmp_path):
+    from datetime import datetime, timedelta
+
+    from paircorr.functions.thresholds import Thresholds
+    from paircorr.streaming import engine
+
+    base, schema = datetime(2024, 1, 1), "ts timestamp, x long, y long"
+    for hours in ((0, 9), (0, 8), (0, 3)):
+        rows_of = [(base + timedelta(hours=h, minutes=m), h, m % 3) for h in hours for m in range(20)]
+        spark.createDataFrame(rows_of, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    t = Thresholds(phi="0.1", psi="0.1")
+    got = engine.windows_of_files(spark, str(tmp_path / "in"), schema, lambda s: s, t)
+    want = engine.exact_windows(spark.read.parquet(str(tmp_path / "in")), t)
+    assert sorted(map(tuple, got.select(want.columns).collect())) == sorted(map(tuple, want.collect())) and want.count() == 12
