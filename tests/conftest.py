@@ -43,9 +43,11 @@ def duck(sf):
 
 def rows(df):
     """Rows of a pandas frame as sorted tuples, columns by name."""
+    import pandas as pd
+
     def plain(v):
-        v = v.item() if hasattr(v, "item") else v
-        if v is None or v != v:
+        v = v.item() if hasattr(v, "item") and not hasattr(v, "__len__") else v
+        if pd.api.types.is_scalar(v) and pd.isna(v):
             return None
         # pandas turns whole numbers to floats where some are missing
         return int(v) if isinstance(v, float) and v.is_integer() else v
