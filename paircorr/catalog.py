@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from paircorr import sql
+from paircorr.functions import storage
 from paircorr.functions.thresholds import Thresholds
 from paircorr.operators import baselines, economics, exact, metrics, one_pass, one_pass_sql, relational, reports, summaries, suspects, two_pass
 from paircorr.plans import workloads
@@ -20,6 +21,8 @@ from paircorr.streaming import engine
 T = Thresholds()
 #: Counters that never evict on the given tables up to sf0.1.
 AMPLE = 1_000_000
+#: The same by error rates: a thousand counters a key.
+WIDE = Thresholds(eps="0.001", eta="0.001")
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -150,6 +153,11 @@ def _(spark, d) -> DataFrame:
     return two_pass.correlations(streams.planted(spark, d), T, discovery="summary", verification="summary")
 
 
+@query("two_pass_summary_verify_wide", _exact_sql("P", 1, 10, pick="c.x, c.y, c.fxy as cnt_xy, 0::bigint as err_xy, fx.fx, c.fxy as cnt_yx, 0::bigint as err_yx, fy.fy as fy_seen, true as guaranteed"))
+def _(spark, d) -> DataFrame:
+    return two_pass.correlations(streams.planted(spark, d), WIDE, discovery="summary", verification="summary")
+
+
 @query("frequent_group", f"with s as ({SQL['P']}), c as (select x, y, count(*) as f from s group by x, y) select distinct c.y from c join (select x, count(*) as fx from s group by x) t on c.x = t.x where (c.f - 1) * 10 >= t.fx")
 def _(spark, d) -> DataFrame:
     built = summaries.build(streams.planted(spark, d), "x", "y", AMPLE, weighted=True)
@@ -175,6 +183,35 @@ for _scheme in ("misra_gries", "lossy", "count_min"):
     query(f"frequent_items_{_scheme}")(lambda spark, d, scheme=_scheme: summaries.frequent(summaries.build(streams.planted(spark, d), "x", "y", T.m, scheme), T.x))
 
 
+_SCHEMES = ("count_min", "lossy", "misra_gries", "space_saving")
+
+
+@query("scheme_guarantees", " union all ".join(f"select '{k}' as scheme, cast(0 as bigint) as missed, cast(0 as bigint) as undercounted" for k in _SCHEMES))
+def _(spark, d) -> DataFrame:
+    return metrics.compare_schemes(streams.planted(spark, d), T, T.m, _SCHEMES).select("scheme", "missed", "undercounted")
+
+
+@query("scheme_comparison")
+def _(spark, d) -> DataFrame:
+    return metrics.compare_schemes(streams.planted(spark, d), T, T.m, _SCHEMES)
+
+
+@query("merged_summaries", "select cast(0 as bigint) as bounds, cast(0 as bigint) as errors, cast(0 as bigint) as missed")
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d).withColumn("part", F.pmod("y", F.lit(7)))
+    return metrics.merge_error(summaries.merged(summaries.build(s, "x", "y", 50, by=["part"]), 50), s, 50, T)
+
+
+@query("spark_sketches")
+def _(spark, d) -> DataFrame:
+    return baselines.spark_sketches(streams.planted(spark, d), T)
+
+
+@query("top_share_udf", f"with c as (select x, y, count(*) as f from ({SQL['P']}) group by x, y) select x, max(f) / sum(f) as share from c group by x")
+def _(spark, d) -> DataFrame:
+    return baselines.top_share(streams.planted(spark, d))
+
+
 @query("two_pass_misra_gries", _exact_sql("P", 1, 10))
 def _(spark, d) -> DataFrame:
     return two_pass.correlations(streams.planted(spark, d), T, discovery="summary", scheme="misra_gries")
@@ -194,13 +231,15 @@ def _intervals_sql(stream: str, p: int, q: int) -> str:
  m as (select y, min(lo) as start from i group by y, island having max(hi) = 9223372036854775807)"""
 
 
-def _one_pass_sql(stream: str, p: int, q: int, rp: int, rq: int, pick: str) -> str:
+def _one_pass_sql(stream: str, p: int, q: int, rp: int, rq: int, pick: str, psi: tuple[int, int] | None = None, seen: str = "where s.seq >= m.start") -> str:
+    """``seen``: which hits of a monitored y count; all of them where a summary begins with what every x holds."""
+    yp, yq = psi or (p, q)
     return f"""with {_intervals_sql(stream, rp, rq)},
  xy as (select x, y, count(*) as cnt_xy from s group by x, y), fx as (select x, count(*) as fx from s group by x),
- z as (select s.x, s.y from s join m on m.y = s.y where s.seq >= m.start),
+ z as (select s.x, s.y from s join m on m.y = s.y {seen}),
  yx as (select x, y, count(*) as cnt_yx from z group by x, y), fy as (select y, count(*) as fy_seen from z group by y)
  select {pick} from yx join fy on fy.y = yx.y join xy on xy.x = yx.x and xy.y = yx.y join fx on fx.x = yx.x
- where (cnt_xy - 1) * {q} >= {p} * fx and (cnt_yx - 1) * {q} >= {p} * fy_seen"""
+ where (cnt_xy - 1) * {q} >= {p} * fx and (cnt_yx - 1) * {yq} >= {yp} * fy_seen"""
 
 
 _FULL = "yx.x, yx.y, cnt_xy, fx, cnt_yx, fy_seen"
@@ -248,17 +287,37 @@ def _(spark, d) -> DataFrame:
     return _replay(streams.planted_ordered(spark, d).drop("a"), bootstrap="collect")
 
 
+@query("one_pass_collect_wide", _one_pass_sql("PS", 1, 10, 1, 20, _FULL, seen=""))
+def _(spark, d) -> DataFrame:
+    out = _replay(streams.planted_ordered(spark, d).drop("a"), m=AMPLE, n=AMPLE, bootstrap="collect")
+    return out.select("x", "y", "cnt_xy", "fx", "cnt_yx", "fy_seen")
+
+
+@query("one_pass_error_sources")
+def _(spark, d) -> DataFrame:
+    return workloads.error_sources(streams.reordered(streams.planted_ordered(spark, d), "dilution_first_attack_last"), Thresholds("0.1", "0.5"), AMPLE)
+
+
 @query(
     "one_pass_monitoring_profile",
     f"""with {_intervals_sql("PS", 1, 20)}, d as (select x, y, seq, n, k, lag(n) over (partition by x, y order by seq) as pn, lead(n) over (partition by x, y order by seq) as nn from h),
  up as (select y from d where k * 20 >= n and (pn is null or not ((k - 1) * 20 >= pn and n <= (k - 1) * 20 + 1))),
- down as (select d.y from d join h e on e.x = d.x and e.n = d.k * 20 + 1 where d.k * 20 >= d.n and (d.nn is null or d.nn > d.k * 20 + 1))
- select (select count(distinct y) from up) as ever, (select count(*) from m) as at_end, (select count(*) from up) as rises, (select count(*) from down) as falls""",
+ down as (select d.y from d join h e on e.x = d.x and e.n = d.k * 20 + 1 where d.k * 20 >= d.n and (d.nn is null or d.nn > d.k * 20 + 1)),
+ e as (select y, island, min(lo) as lo, max(hi) as hi from i group by y, island),
+ v as (select lo as seq, 1 as d from e union all select hi, -1 from e where hi < 9223372036854775807),
+ w as (select sum(sum(d)) over (order by seq) as r from v group by seq)
+ select (select count(distinct y) from up) as ever, (select count(*) from m) as at_end, (select count(*) from up) as rises, (select count(*) from down) as falls, (select max(r) from w)::bigint as most""",
 )
 def _(spark, d) -> DataFrame:
     return metrics.monitoring(one_pass_sql.transitions(streams.planted_ordered(spark, d), ["1/20"]))
 
 
+@query("one_pass_transitions_wide", ORACLES["one_pass_monitoring_profile"])
+def _(spark, d) -> DataFrame:
+    moves = one_pass.transitions(streams.planted_ordered(spark, d), T, AMPLE)
+    return metrics.monitoring(moves.select("y", "seq", F.when(F.col("kind") == one_pass.ON, 1).otherwise(-1).alias("step")))
+
+
 @query("suspect_query_snapshot")
 def _(spark, d) -> DataFrame:
     s = streams.planted_ordered(spark, d).drop("a")
@@ -267,6 +326,14 @@ def _(spark, d) -> DataFrame:
     return suspects.query(x_table, y_table, T, phi="0.2", psi="0.3")
 
 
+@query("suspect_query_snapshot_wide", _one_pass_sql("PSH", 1, 5, 1, 20, _FULL, psi=(3, 10)))
+def _(spark, d) -> DataFrame:
+    s = streams.planted_ordered(spark, d).drop("a")
+    half = s.agg(F.max("seq")).first()[0] // 2
+    x_table, y_table, _ = one_pass.run(s, T, AMPLE, AMPLE, until=half)
+    return suspects.query(x_table, y_table, T, phi="0.2", psi="0.3").select("x", "y", "cnt_xy", "fx", "cnt_yx", "fy_seen")
+
+
 # ---- streaming ----------------------------------------------------------------------------------
 
 _EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
@@ -277,13 +344,26 @@ def _pe(raw: DataFrame) -> DataFrame:
     return raw.selectExpr(*_PE).where("x is not null and y is not null")
 
 
-@query("streaming_one_pass_events")
+def _in_files(spark, d, files: int = 3) -> str:
+    """The events in several files in order of time, written one after the other: each is a micro-batch."""
+    raw = spark.read.schema(_EVENTS).parquet(f"{d}/events.parquet")
+    path = storage.fresh_path(spark, "event-files")
+    top = raw.agg(F.max("event_id").alias("n")).first()["n"] + 1
+    for k in range(files):
+        raw.where((F.col("event_id") >= top * k // files) & (F.col("event_id") < top * (k + 1) // files)).coalesce(1).write.mode("append").parquet(path)
+    return f"{path}/*.parquet"
+
+
+@query("streaming_one_pass_events", _one_pass_sql("PE", 1, 10, 1, 20, _FULL))
 def _(spark, d) -> DataFrame:
-    snaps = engine.run_files(spark, f"{d}/events.parquet*", _EVENTS, lambda raw: _pe(raw).select("x", "y", "seq"), T)
-    y_table = engine.latest(snaps)
-    s = streams.events(spark, d, attack=True)
-    x_table = one_pass.stage_x(s.select("x", "y", "seq"), T).where("kind = 3").select("x", "y", "cnt", "err", "total")
-    return suspects.query(x_table, y_table, T)
+    _, mark = engine.run_files(spark, _in_files(spark, d), _EVENTS, lambda raw: _pe(raw).select("x", "y", "seq"), WIDE)
+    return engine.live_suspects(spark, mark, WIDE).select("x", "y", "cnt_xy", "fx", "cnt_yx", "fy_seen")
+
+
+@query("streaming_one_pass_windows", _one_pass_sql("PEW", 1, 10, 1, 20, "yx.x // 1000000 as w, yx.x % 1000000 as x, yx.y % 10000000 as y, cnt_xy, fx, cnt_yx, fy_seen"))
+def _(spark, d) -> DataFrame:
+    _, mark = engine.run_files(spark, _in_files(spark, d, 2), _EVENTS, _pe, WIDE, window="1 day")
+    return engine.live_suspects(spark, mark, WIDE).select("w", "x", "y", "cnt_xy", "fx", "cnt_yx", "fy_seen")
 
 
 @query(
@@ -383,9 +463,30 @@ for _vary, _sql in (("phi", _sweep_sql("g.k * fx", "fy")), ("psi", _sweep_sql("f
     query(f"vary_{_vary}")(lambda spark, d, v=_vary: workloads.sweep(streams.planted_ordered(spark, d), v))
 
     def _two(spark, d, v=_vary) -> DataFrame:
-        return workloads.sweep(streams.planted_ordered(spark, d), v).where("method = 'two_pass'").select("k", "recall", "min_recall", "precision", "min_precision", "correct")
+        # the pairs that both passes found on each slice, counted per setting
+        found = workloads.slice_pairs(streams.planted_ordered(spark, d), v)["two_pass_exact"][0]
+        return found.groupBy((F.col("g") + 1).alias("k")).agg(F.count("*").alias("correct"))
+
+    query(f"vary_{_vary}_two_pass", _sql)(_two)
+
+for _name, _load in (("doc_lines", streams.doc_lines), ("doc_words", streams.doc_words), ("nations", streams.nation_supplier)):
+
+    def _other(spark, d, load=_load) -> DataFrame:
+        s = load(spark, d)
+        return workloads.sweep(streams.with_seq(s, [c for c in ("x", "y") if c in s.columns]).select("x", "y", "seq"), "phi")
 
-    query(f"vary_{_vary}_two_pass", f"select g.k::int as k, 1.0::double as recall, 1.0::double as min_recall, 1.0::double as precision, 1.0::double as min_precision, coalesce(t.correct, 0)::bigint as correct from (select unnest(range(1, 11)) as k) g left join ({_sql}) t on t.k = g.k")(_two)
+    query(f"vary_phi_{_name}")(_other)
+
+
+@query("method_timings")
+def _(spark, d) -> DataFrame:
+    s = storage.written(streams.planted_ordered(spark, d).select("x", "y", "seq"), "stream")
+    return workloads.timings(s, [Thresholds(), Thresholds("0.5", "0.1"), Thresholds("0.1", "0.5")])
+
+
+@query("onlineness_time")
+def _(spark, d) -> DataFrame:
+    return workloads.onlineness_time(storage.written(streams.planted_ordered(spark, d).select("x", "y", "seq"), "stream"), T)
 
 
 @query(
@@ -397,9 +498,24 @@ def _(spark, d) -> DataFrame:
     return workloads.onlineness(streams.planted_ordered(spark, d))
 
 
-@query("onlineness_monitored")
+@query("onlineness_counters")
+def _(spark, d) -> DataFrame:
+    return workloads.onlineness_counters(streams.planted_ordered(spark, d), T)
+
+
+@query(
+    "onlineness_counters_wide",
+    f"""with {_intervals_sql("PS", 1, 20)}, n as (select count(*) as n from s), e as (select y, island, min(lo) as lo, max(hi) as hi from i group by y, island),
+ f as (select x, y, min(seq) as seq from s group by x, y),
+ g as (select e.y, e.island, e.hi, s.x, min(s.seq) as seq from e join s on s.y = e.y and s.seq >= e.lo and s.seq < e.hi group by all),
+ c as (select seq, 1 as d from g union all select hi, -1 from g where hi < 9223372036854775807),
+ w as (select lo as seq, 1 as d from e union all select hi, -1 from e where hi < 9223372036854775807), p as (select unnest(range(0, 27)) as point)
+ select p.point, (select count(*) from s, n where (seq - 1) * 27 // n.n <= p.point) as entries, (select count(*) from f, n where (seq - 1) * 27 // n.n <= p.point) as exact_counters,
+ (select count(*) from f, n where (seq - 1) * 27 // n.n <= p.point) as x_counters, (select coalesce(sum(d), 0) from c, n where (seq - 1) * 27 // n.n <= p.point)::bigint as y_counters,
+ (select coalesce(sum(d), 0) from w, n where (seq - 1) * 27 // n.n <= p.point)::bigint as monitored from p""",
+)
 def _(spark, d) -> DataFrame:
-    return workloads.onlineness_one_pass(streams.planted_ordered(spark, d), T)
+    return workloads.onlineness_counters(streams.planted_ordered(spark, d), T, m=AMPLE, n=AMPLE)
 
 
 def _tradeoff_sql(pick: str, less: int = 1) -> str:
@@ -439,6 +555,88 @@ def _(spark, d) -> DataFrame:
 
 
 _SUSPECTS = _exact_sql("PF", 1, 10, pick="c.x, c.y")
+_GRID_SHARES = f"""with s as ({SQL["PF"]}), c as (select x, y, count(*) as f from s group by x, y), a as (select x, count(*) as fx, max(case when planted then 1 else 0 end) as bad from s group by x), b as (select y, count(*) as fy from s group by y),
+ g as (select i, j from (select unnest(range(1, 11)) as i), (select unnest(range(1, 11)) as j)), q as (select j, count(*) as qualified from a, (select unnest(range(1, 11)) as j) where fx * j >= 100 group by j),
+ r as (select distinct i, j, c.x, a.bad from g, c join a on a.x = c.x join b on b.y = c.y where (f - 1) * 10 >= i * fx and (f - 1) * 10 >= j * fy and fx * j >= 100),
+ n as (select i, j, count(*) as reported, sum(1 - bad)::bigint as honest from r group by i, j),
+ t as (select g.i::int as k_phi, g.j::int as k_psi, q.qualified, coalesce(n.reported, 0) as reported, coalesce(n.honest, 0) as honest from g join q on q.j = g.j left join n on n.i = g.i and n.j = g.j),
+ u as (select *, reported / qualified as reported_share, case when reported = 0 then 0.0 else honest / reported end::double as honest_share from t)"""
+
+
+@query("grid_shares", f"{_GRID_SHARES} select * from u")
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d, full=True)
+    return workloads.grid_shares(s.select("x", "y"), s.select("x", "planted"))
+
+
+@query("grid_share_medians", f"{_GRID_SHARES} select median(reported_share) as reported_share, median(honest_share) as honest_share, max(reported_share) as most_reported, max(honest_share) as most_honest from u")
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d, full=True)
+    g = workloads.grid_shares(s.select("x", "y"), s.select("x", "planted"))
+    return g.agg(F.median("reported_share").alias("reported_share"), F.median("honest_share").alias("honest_share"), F.max("reported_share").alias("most_reported"), F.max("honest_share").alias("most_honest"))
+
+
+@query(
+    "detectability",
+    f"""with s as ({SQL["PF"]}), c as (select x, y, count(*) as f from s group by x, y), a as (select x, count(*) as fx from s group by x), b as (select y, count(*) as fy from s group by y),
+ p as (select distinct x, y from s where planted), h as (select x, count(distinct y) as addresses, count(*) as hits from s where planted group by x)
+ select h.x, h.addresses, h.hits, max(least(10, 10 * (f - 1) // fx, 10 * (f - 1) // fy)) as k_found from h join p on p.x = h.x join c on c.x = p.x and c.y = p.y join a on a.x = c.x join b on b.y = c.y group by all""",
+)
+def _(spark, d) -> DataFrame:
+    return workloads.detectability(streams.planted(spark, d, full=True).select("x", "y", "planted"))
+
+
+_PROFILE = f"with s as ({SQL['PF']}), u as ({_SUSPECTS}), k as (select s.x, s.y, count(distinct cookie) as n from s join u on u.x = s.x and u.y = s.y group by s.x, s.y), z as (select x, count(*) as addresses, sum(case when n > 1 then 1 else 0 end) as many from k group by x)"
+
+
+@query(
+    "attack_shares",
+    f"""{_PROFILE}, t as (select count(*) as frauds, count(*) filter (addresses <= 8) as few, count(*) filter (many > 0) as several, count(*) filter (addresses <= 8 and many > 0) as few_several from z)
+ select *, few / frauds as few_share, several / frauds as several_share, few_several / few as several_share_of_few from t""",
+)
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d, full=True)
+    return metrics.attack_shares(metrics.attack_profile(exact.correlations(s, T), s))
+
+
+_SALES = f"""with s as ({SQL["PF"]}), u as (select distinct x from ({_SUSPECTS})), v as (select *, advertiser in ({", ".join(repr(b) for b in streams.VISIBLE)}) as see from s),
+ p as (select v.x, count(*) as hits, sum(sale_cents)::bigint as sales, count(*) filter (see) as seen_hits, coalesce(sum(sale_cents) filter (see), 0)::bigint as seen_sales, bool_or(u.x is not null) as suspect from v left join u on u.x = v.x group by v.x),
+ t as (select *, sales < hits * 1000000 as meager, case when not suspect then null when seen_hits = 0 then 'open' when seen_sales = 0 then 'fraud' else 'honest' end as verdict from p)"""
+
+
+@query("sales_profile", f"{_SALES} select * from t")
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d, full=True)
+    return metrics.sales_profile(s, exact.correlations(s, T), 1_000_000, streams.VISIBLE)
+
+
+@query("sales_verdicts", f"{_SALES} select suspect, verdict, count(*) as publishers, count(*) filter (meager) as meager from t group by all")
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d, full=True)
+    per = metrics.sales_profile(s, exact.correlations(s, T), 1_000_000, streams.VISIBLE)
+    return per.groupBy("suspect", "verdict").agg(F.count("*").alias("publishers"), F.count_if("meager").alias("meager"))
+
+
+@query(
+    "windowed_campaign_report",
+    f"""with s as (select *, time_bucket(interval '1 day', ts) as start from ({SQL["PF"]})), c as (select start, x, y, count(*) as f from s group by all), a as (select start, x, count(*) as fx from s group by all), b as (select start, y, count(*) as fy from s group by all),
+ u as (select c.start, c.x, c.y from c join a on a.start = c.start and a.x = c.x join b on b.start = c.start and b.y = c.y where (f - 1) * 10 >= fx and (f - 1) * 10 >= fy)
+ select epoch(s.start)::bigint as start_s, advertiser, count(*) as hits, sum(sale_cents)::bigint as sales, count(*) filter (u.x is null) as charged, coalesce(sum(sale_cents) filter (u.x is null), 0)::bigint as sales_kept
+ from s left join u on u.start = s.start and u.x = s.x and u.y = s.y group by s.start, advertiser""",
+)
+def _(spark, d) -> DataFrame:
+    s = streams.planted(spark, d, full=True)
+    out = reports.by_window(s, engine.exact_windows(s, T, "1 day"), "1 day")
+    return out.select(F.col("start").cast("long").alias("start_s"), "advertiser", "hits", "sales", "charged", "sales_kept")
+
+
+@query(
+    "duplicates_by_cookie",
+    f"""with s as ({SQL["PF"]}), m as (select x, cookie, ts, lag(ts) over (partition by x, cookie order by ts) as before from s)
+ select x, count(*) as hits, cast(sum(case when cookie is not null and epoch_us(ts) - epoch_us(before) <= 86400000000 then 1 else 0 end) as bigint) as repeats from m group by x""",
+)
+def _(spark, d) -> DataFrame:
+    return baselines.duplicates(streams.planted(spark, d, full=True), "cookie", 86400)
 
 
 @query("attack_profile", f"with s as ({SQL['PF']}), u as ({_SUSPECTS}), k as (select s.x, s.y, count(distinct cookie) as n from s join u on u.x = s.x and u.y = s.y group by s.x, s.y) select x, count(*) as addresses, cast(sum(case when n > 1 then 1 else 0 end) as bigint) as pairs_many_cookies from k group by x")
@@ -515,6 +713,27 @@ def _(spark, d) -> DataFrame:
     return metrics.stationarity(s, 4, s.count())
 
 
+@query(
+    "stationarity_of_pairs",
+    f"""with s as ({SQL["PS"]}), n as (select count(*) as n from s), k as (select s.*, seq > n.n // 2 as late from s, n),
+ c as (select x, y, count(*) as fxy, count(*) filter (late) as tail_xy from k group by x, y), a as (select x, count(*) as fx, count(*) filter (late) as tail_x from k group by x), b as (select y, count(*) as fy, count(*) filter (late) as tail_y from k group by y)
+ select c.x, c.y, fxy, tail_xy, fx, tail_x, fy, tail_y, tail_xy / fxy - (n.n - n.n // 2) / n.n as drift from c join a on a.x = c.x join b on b.y = c.y, n where fxy >= 10""",
+)
+def _(spark, d) -> DataFrame:
+    s = streams.planted_ordered(spark, d)
+    n = s.count()
+    return metrics.stationarity_of_pairs(s, n // 2, n, 10)
+
+
+@query(
+    "method_comparison",
+    f"with e as ({_exact_sql('PS', 1, 10, pick='c.x, c.y, c.fxy')}), o as ({_one_pass_sql('PS', 1, 10, 1, 20, 'yx.x, yx.y, cnt_yx')}) select coalesce(e.x, o.x) as x, coalesce(e.y, o.y) as y, fxy, cnt_yx from e full join o on e.x = o.x and e.y = o.y",
+)
+def _(spark, d) -> DataFrame:
+    s = streams.planted_ordered(spark, d)
+    return exact.correlations(s, T).select("x", "y", "fxy").join(one_pass_sql.run(s, T).select("x", "y", "cnt_yx"), ["x", "y"], "full")
+
+
 @query(
     "set_difference_methods",
     f"with e as ({_exact_sql('PS', 1, 10, pick='c.x, c.y')}), o as ({_one_pass_sql('PS', 1, 10, 1, 20, 'yx.x, yx.y')}) select 'exact_only' as side, count(*) as n from (select * from e except select * from o) union all select 'one_pass_only', count(*) from (select * from o except select * from e) union all select 'both', count(*) from (select * from e intersect select * from o)",
@@ -526,6 +745,12 @@ def _(spark, d) -> DataFrame:
     return count(e.exceptAll(o), "exact_only").unionByName(count(o.exceptAll(e), "one_pass_only")).unionByName(count(e.intersect(o), "both"))
 
 
+def _order_sql(kind: str) -> str:
+    found, truth = _one_pass_sql(f"PS_{kind}", 1, 10, 1, 20, "yx.x, yx.y", psi=(1, 2)), _exact_sql("P", 1, 10, pick="c.x, c.y, c.fxy, fy.fy")
+    return f"""with o as ({found}), e as (select x, y from ({truth}) where (fxy - 1) * 2 >= fy), n as (select (select count(*) from o) as found, (select count(*) from e) as truth, (select count(*) from o join e on e.x = o.x and e.y = o.y) as correct)
+ select *, correct / truth as recall, correct / found as precision from n"""
+
+
 for _kind in ("permuted", "dilution_first", "attack_first", "dilution_first_attack_last"):
 
     def _ordered(spark, d, kind=_kind) -> DataFrame:
@@ -533,22 +758,25 @@ for _kind in ("permuted", "dilution_first", "attack_first", "dilution_first_atta
         truth = exact.correlations(s, Thresholds("0.1", "0.5")).select("x", "y")
         return metrics.accuracy(one_pass_sql.run(s, Thresholds("0.1", "0.5")).select("x", "y"), truth)
 
-    query(f"order_{_kind}")(_ordered)
+    query(f"order_{_kind}", _order_sql(_kind))(_ordered)
 
 
 # ---- measures and surrounding operators -----------------------------------------------------------
 
 
+@query("space_by_method")
+def _(spark, d) -> DataFrame:
+    return metrics.space(streams.planted_ordered(spark, d), T)
+
+
 @query(
-    "space_by_method",
-    f"""with s as ({SQL["P"]}), c as (select x, y, count(*) as f from s group by x, y), a as (select x, count(*) as d, sum(f) as fx from c group by x), b as (select y, count(*) as d from c group by y),
- g as (select distinct c.y from c join a on a.x = c.x where (f - 1) * 10 >= fx)
- select 'exact' as method, count(*) as counters from c union all
- select 'two_pass', cast((select sum(least(d, 100)) from a) + (select sum(least(b.d, 100)) from b join g on g.y = b.y) as bigint)""",
+    "space_by_method_wide",
+    f"""with {_intervals_sql("PS", 1, 20)}, c as (select x, y, count(*) as f from s group by x, y), a as (select x, sum(f) as fx from c group by x), g as (select distinct c.y from c join a on a.x = c.x where (f - 1) * 10 >= fx),
+ z as (select distinct s.x, s.y from s join m on m.y = s.y where s.seq >= m.start), n as (select (select count(*) from c) as pairs, (select count(*) from c where y in (select y from g)) as two, (select count(*) from z) as one),
+ t as (select 'exact' as method, pairs as counters from n union all select 'two_pass', pairs + two from n union all select 'one_pass', pairs + one from n) select method, counters, counters * 24 as bytes from t""",
 )
 def _(spark, d) -> DataFrame:
-    s = streams.planted(spark, d)
-    return metrics.space(s, T, groups={"two_pass": exact.frequent_for_x(s, T).select("y")}).select("method", "counters")
+    return metrics.space(streams.planted_ordered(spark, d), WIDE)
 
 
 @query(
@@ -582,7 +810,7 @@ def _(spark, d) -> DataFrame:
     return spark.sql("select * from traffic_pairs(1, 10)")
 
 
-@query("sql_partitioned_function", ORACLES["frequent_ips_per_publisher"])
+@query("sql_partitioned_function", ORACLES["frequent_ips_per_publisher"].replace("c.fxy, f.fx", "c.fxy as cnt, f.fx"))
 def _(spark, d) -> DataFrame:
     sql.register(spark, streams.planted(spark, d), "traffic_of_x")
     return spark.sql("select * from frequent_partners(table(traffic_of_x) partition by (x), '0.1')")

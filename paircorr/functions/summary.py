@@ -18,6 +18,8 @@ class SpaceSaving:
         if m < 1:
             raise ValueError("at least one counter")
         self.m, self.total = m, 0
+        #: Upper bound of items that are not monitored while there are free counters (a merge may leave one).
+        self.floor = 0
         self.cnt: dict = {}
         self.err: dict = {}
         self.buckets: dict[int, OrderedDict] = {}
@@ -50,6 +52,18 @@ class SpaceSaving:
             self.low = self.low + 1 if w == 1 and self.low + 1 in buckets else min(buckets)
         return gone
 
+    @classmethod
+    def restored(cls, m: int, total: int, counters: Iterable[tuple]) -> SpaceSaving:
+        """A summary from its ``(item, count, error)`` rows; within a count, earlier rows are older."""
+        out = cls(m)
+        out.total = total
+        for i, c, e in counters:
+            out.cnt[i], out.err[i] = c, e
+            out.buckets.setdefault(c, OrderedDict())[i] = None
+        out.low = min(out.buckets, default=0)
+        out.floor = max(out.err.values(), default=0) if len(out.cnt) < m else 0
+        return out
+
     def _leave(self, count: int, item) -> None:
         b = self.buckets[count]
         del b[item]
@@ -59,7 +73,7 @@ class SpaceSaving:
     @property
     def minimum(self) -> int:
         """Upper bound of any item that is not monitored."""
-        return self.low if len(self.cnt) == self.m else 0
+        return self.low if len(self.cnt) == self.m else self.floor
 
     def counters(self) -> list[tuple]:
         """``(item, cnt, err)`` by falling count, then by item."""
@@ -74,9 +88,9 @@ class SpaceSaving:
 
 
 def merge(parts: Iterable[SpaceSaving], m: int) -> SpaceSaving:
-    """One summary of all parts' entries: lower-bound form (least counts subtracted), added, cut back to ``m``.
+    """One summary of all parts' entries: lower bounds (least counts subtracted) are added and cut back to ``m`` items.
 
-    Lower bounds stay lower bounds; what an item may have lost is kept as its error, at most ``total / m``.
+    The sum of the least counts, at most ``total / m``, is what an item may have lost: it is added to each count and kept as its error.
     """
     parts = list(parts)
     low: dict = {}
@@ -84,16 +98,8 @@ def merge(parts: Iterable[SpaceSaving], m: int) -> SpaceSaving:
     for p in parts:
         for i, c in p.cnt.items():
             low[i] = low.get(i, 0) + max(0, c - p.minimum)
-    kept = sorted(low.items(), key=lambda r: (-r[1], str(r[0])))
-    cut = kept[m][1] if len(kept) > m else 0
-    out = SpaceSaving(m)
-    out.total = sum(p.total for p in parts)
-    for i, c in kept[:m]:
-        if c > cut or not cut:
-            out.cnt[i], out.err[i] = c + slack, slack
-            out.buckets.setdefault(c + slack, OrderedDict())[i] = None
-    out.low = min(out.buckets, default=0)
-    return out
+    kept = sorted(low.items(), key=lambda r: (-r[1], str(r[0])))[:m]
+    return SpaceSaving.restored(m, sum(p.total for p in parts), [(i, c + slack, slack) for i, c in kept])
 
 
 class MisraGries:

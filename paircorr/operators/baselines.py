@@ -93,3 +93,34 @@ def qualified(s: DataFrame, psi: str) -> DataFrame:
     """Publishers with enough hits to judge: ``F(x) * psi >= 10``."""
     t = ratio(psi)
     return s.groupBy("x").agg(F.count("*").alias("fx")).where(F.col("fx") * t.numerator >= 10 * t.denominator)
+
+
+def spark_sketches(s: DataFrame, t: Thresholds, k: int = 20) -> DataFrame:
+    """``sketch, truth, reported, correct``: the frequent items of each x by Spark's own sketches, against the exact ones.
+
+    ``approx_top_k`` leaves out what it cannot prove and ``freqItems`` knows no key (it is asked for all pairs), so neither may serve as a discovery pass that misses
+    nothing; the count-min sketch bounds from above but needs the items from elsewhere: here, whether it confirms all true ones.
+    """
+    truth = exact.frequent_for_x(s, t).select("x", "y").distinct()
+    fx = s.groupBy("x").agg(F.count("*").alias("fx"))
+    top = s.groupBy("x").agg(F.expr(f"approx_top_k(y, {k})").alias("top")).select("x", F.explode("top").alias("c")).select("x", F.col("c.item").alias("y"), F.col("c.count").alias("n"))
+    top = top.join(fx, "x").where(passes(F.col("n"), F.col("fx"), t.x, t.comparator)).select("x", "y")
+    many = s.select(F.struct("x", "y").alias("pair")).freqItems(["pair"], 0.001).select(F.explode("pair_freqItems").alias("p")).select("p.x", "p.y")
+    many = exact.pair_counts(s.join(F.broadcast(many), ["x", "y"], "left_semi")).join(fx, "x").where(passes(F.col("fxy"), F.col("fx"), t.x, t.comparator)).select("x", "y")
+    out = None
+    for name, found in (("approx_top_k", top), ("freq_items", many)):
+        both = truth.withColumn("t", F.lit(1)).join(found.distinct().withColumn("f", F.lit(1)), ["x", "y"], "full")
+        row = both.agg(F.count("t").alias("truth"), F.count("f").alias("reported"), F.count_if(F.col("t").isNotNull() & F.col("f").isNotNull()).alias("correct")).withColumn("sketch", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out.select("sketch", "truth", "reported", "correct")
+
+
+def top_share(s: DataFrame) -> DataFrame:
+    """``x, share`` of each x's most frequent y, by a grouped aggregate in pandas over pre-counted pairs (one row a pair, not one an entry)."""
+    import pandas as pd
+
+    def largest(f: pd.Series) -> float:
+        return float(f.max() / f.sum())
+
+    largest.__annotations__ = {"f": pd.Series, "return": float}
+    return exact.pair_counts(s).groupBy("x").agg(F.pandas_udf(largest, "double")("fxy").alias("share"))

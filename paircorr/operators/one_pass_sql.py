@@ -13,17 +13,31 @@ from pyspark.sql import functions as F
 from paircorr.functions.thresholds import Thresholds, passes, ratio
 
 
+def _placed(s: DataFrame, by: list[str], ranges: int = 64) -> DataFrame:
+    """``s`` with ``n``, each entry's place within its x. A hot x is numbered in ranges of ``seq`` apart, which then follow each other."""
+    ends = s.agg(F.min("seq").alias("_lo"), F.max("seq").alias("_hi"))  # one row
+    cut = s.join(F.broadcast(ends)).withColumn("_r", F.expr(f"cast((seq - _lo) div ((_hi - _lo) div {ranges} + 1) as int)")).drop("_lo", "_hi")
+    sizes = cut.groupBy(*by, "x", "_r").agg(F.count("*").alias("_c"))
+    before = F.sum("_c").over(Window.partitionBy(*by, "x").orderBy("_r").rowsBetween(Window.unboundedPreceding, -1))  # at most ``ranges`` rows per x
+    start = sizes.select(*by, "x", "_r", F.coalesce(before, F.lit(0)).alias("_before"))
+    inside = F.row_number().over(Window.partitionBy(*by, "x", "_r").orderBy("seq"))
+    return cut.withColumn("_n", inside).join(start, [*by, "x", "_r"]).withColumn("n", (F.col("_before") + F.col("_n")).cast("long")).drop("_r", "_n", "_before")
+
+
 def transitions(s: DataFrame, grid: list[str], by: list[str] | None = None) -> DataFrame:
     """``g, [by,] x, y, seq, step``: rises (1) and falls (-1) for each reduced threshold of ``grid`` (``g`` is its place).
 
     ``by`` columns are independent streams (time slices) in one plan.
     """
     by = by or []
-    of_x, of_pair = Window.partitionBy(*by, "x").orderBy("seq"), Window.partitionBy(*by, "x", "y").orderBy("seq")
-    hits = s.select(*by, "x", "y", "seq").withColumn("n", F.row_number().over(of_x).cast("long"))
+    of_pair = Window.partitionBy(*by, "x", "y").orderBy("seq")
+    hits = _placed(s.select(*by, "x", "y", "seq"), by)
     hits = hits.withColumn("k", F.row_number().over(of_pair).cast("long")).withColumn("next_n", F.lead("n").over(of_pair)).withColumn("prev_n", F.lag("n").over(of_pair))
+    # hits below the least reduced share of the grid go before they are multiplied
+    least = min(ratio(r) for r in grid)
+    on = hits.where(F.col("k") * least.denominator >= F.col("n") * least.numerator)
     each = F.explode(F.array(*(F.struct(F.lit(i).alias("g"), F.lit(ratio(r).numerator).cast("long").alias("p"), F.lit(ratio(r).denominator).cast("long").alias("q")) for i, r in enumerate(grid))))
-    h = hits.withColumn("t", each).select("t.*", *by, "x", "y", "seq", "n", "k", "next_n", "prev_n")
+    h = on.withColumn("t", each).select("t.*", *by, "x", "y", "seq", "n", "k", "next_n", "prev_n")
     h = h.where("k * q >= p * n")  # on after this hit
     rise = h.where("prev_n is null or not ((k - 1) * q >= p * prev_n and n <= ((k - 1) * q div p) + 1)").select("g", *by, "x", "y", "seq", F.lit(1).alias("step"))
     fall = h.withColumn("n_off", F.expr("(k * q div p) + 1")).where("next_n is null or next_n > n_off").select("g", *by, "x", "y", "n_off")

@@ -59,5 +59,13 @@ def stratified(s: DataFrame, k: int) -> DataFrame:
 
 
 def approximate_profile(s: DataFrame) -> DataFrame:
-    """Per x: approximate distinct y by HyperLogLog sketches, which also merge over windows."""
-    return s.groupBy("x").agg(F.count("*").alias("hits"), F.hll_sketch_estimate(F.hll_sketch_agg("y")).alias("addresses"))
+    """Per x: approximate distinct y by HyperLogLog and by theta sketches, which also merge over windows (theta sketches also intersect)."""
+    return s.groupBy("x").agg(
+        F.count("*").alias("hits"), F.hll_sketch_estimate(F.hll_sketch_agg("y")).alias("addresses"), F.theta_sketch_estimate(F.theta_sketch_agg("y")).alias("theta_addresses")
+    )
+
+
+def sample_by(s: DataFrame, fractions: dict, rest: float, seed: int) -> DataFrame:
+    """A random sample with a fraction per x; those not listed are sampled at ``rest``."""
+    listed = s.where(F.col("x").isin(list(fractions))).sampleBy("x", fractions, seed)
+    return listed.unionByName(s.where(~F.col("x").isin(list(fractions))).sample(rest, seed))

@@ -24,6 +24,18 @@ def rollup(s: DataFrame, window: str = "month") -> DataFrame:
     return s.withColumn("period", F.date_format(F.date_trunc(window, "ts"), "yyyy-MM-dd")).rollup("period", "advertiser").agg(F.count("*").alias("hits"), F.sum("sale_cents").alias("sales"))
 
 
+def by_window(s: DataFrame, suspects: DataFrame, window: str = "1 hour") -> DataFrame:
+    """``start, advertiser, hits, sales, charged, sales_kept``: the report of each campaign window before and after its own suspects' traffic is discounted.
+
+    ``suspects`` has ``start, x, y``: pairs are discounted in the window in which they were reported.
+    """
+    timed = s.withColumn("start", F.window("ts", window)["start"])
+    pairs = suspects.select("start", "x", "y").distinct().withColumn("bad", F.lit(1))
+    m = timed.join(pairs, ["start", "x", "y"], "left")
+    keep = F.col("bad").isNull()
+    return m.groupBy("start", "advertiser").agg(F.count("*").alias("hits"), F.sum("sale_cents").alias("sales"), F.sum(F.when(keep, 1).otherwise(0)).alias("charged"), F.sum(F.when(keep, F.col("sale_cents")).otherwise(0)).alias("sales_kept"))
+
+
 def queue(suspects: DataFrame, k: int) -> DataFrame:
     """The ``k`` strongest pairs by the lesser of both shares."""
     least = F.least(F.col("fxy") / F.col("fx"), F.col("fxy") / F.col("fy"))

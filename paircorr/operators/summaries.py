@@ -1,74 +1,101 @@
-"""Summaries per key as grouped Arrow maps: ``(key, total, counters array<struct<item, cnt, err>>)``.
+"""Summaries per key: ``(key, total, counters array<struct<item, cnt, err>>)``.
 
-A hot key is cut into lanes by its item; an item lives in one lane, so lanes are united, not merged.
+Rows are sorted by key and folded with one summary in hand, so memory is the counters, however long a key's traffic is.
+A hot key can be cut into lanes by its item; an item lives in one lane, so lanes are united, not merged.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from fractions import Fraction
 
-import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from paircorr.functions.storage import ship
-from paircorr.functions.summary import SCHEMES
+from paircorr.functions.summary import SCHEMES, SpaceSaving, merge
 from paircorr.functions.thresholds import passes
+from paircorr.operators.keyed import folded
 
 
 def lane_of(y: Column, lanes: int) -> Column:
     return F.pmod(F.crc32(y.cast("string").cast("binary")), F.lit(lanes)).cast("int")
 
 
-def typed(run):
-    """Annotations that make Spark stream a group's batches instead of building one table."""
+def kinds_of(df: DataFrame) -> dict[str, str]:
+    return {f.name: f.dataType.simpleString() for f in df.schema.fields}
 
-    def grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        return run(batches)
 
-    grouped.__annotations__ = {"batches": Iterator[pa.RecordBatch], "return": Iterator[pa.RecordBatch]}
-    return grouped
+def build(s: DataFrame, key: str, item: str, m: int | list[int], scheme: str = "space_saving", weighted: bool = False, lanes: int = 1, by: list[str] | None = None) -> DataFrame:
+    """``[by,] [g,] key, lane, total, counters`` per key and lane; entries are fed in ``seq`` order if the stream has one, else in order of the item.
 
-
-def build(s: DataFrame, key: str, item: str, m: int, scheme: str = "space_saving", weighted: bool = False, lanes: int = 1) -> DataFrame:
-    """``key, lane, total, counters`` per key and lane; entries are fed in ``seq`` order if the stream has one, else in order of the item.
-
-    ``weighted`` counts equal pairs first (map-side), so that a summary takes one weighted entry per pair.
+    ``weighted`` counts equal pairs first (map-side), so that a summary takes one weighted entry per pair. ``by`` columns are independent
+    streams in one plan. A list of sizes builds a summary of each (``g`` is its place) in the same pass, unless ``by`` holds a
+    column ``g``, which then tells the size to take.
     """
-    ship(s.sparkSession)
-    cols = [F.col(key).alias("k"), F.col(item).alias("i")]
+    by = by or []
     ordered = "seq" in s.columns and not weighted
-    rows = s.select(*cols, *(["seq"] if ordered else []))
-    rows = rows.groupBy("k", "i").agg(F.count("*").alias("w")) if weighted else rows.withColumn("w", F.lit(1).cast("long"))
-    rows = rows.withColumn("lane", lane_of(F.col("i"), lanes))
-    kinds = {f.name: f.dataType.simpleString() for f in rows.schema.fields}
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = pa.Table.from_batches(list(batches))
-        t = t.sort_by("seq" if ordered else "i")
-        out = SCHEMES[scheme](m)
-        for i, w in zip(t.column("i").to_pylist(), t.column("w").to_pylist(), strict=True):
-            out.add(i, w)
-        kind = t.schema.field("i").type
-        counters = [{"item": i, "cnt": c, "err": e} for i, c, e in out.counters()]
-        shape = pa.list_(pa.struct([("item", kind), ("cnt", pa.int64()), ("err", pa.int64())]))
-        yield pa.RecordBatch.from_arrays([t.column("k")[:1].combine_chunks(), t.column("lane")[:1].combine_chunks(), pa.array([pc.sum(t.column("w")).as_py()], pa.int64()), pa.array([counters], shape)], names=["key", "lane", "total", "counters"])
-
-    schema = f"key {kinds['k']}, lane int, total bigint, counters array<struct<item:{kinds['i']},cnt:bigint,err:bigint>>"
-    return rows.groupBy("k", "lane").applyInArrow(typed(run), schema)
-
-
-def counters(summaries: DataFrame) -> DataFrame:
-    """``key, lane, total, item, cnt, err, rank``: one row per counter."""
-    rows = summaries.select("key", "lane", "total", F.posexplode("counters").alias("rank", "c"))
-    return rows.select("key", "lane", "total", "c.item", "c.cnt", "c.err", (F.col("rank") + 1).alias("rank"))
-
-
-def frequent(summaries: DataFrame, t: Fraction, comparator: str = "strict") -> DataFrame:
-    """Counters over the bar of their key's whole total, and whether their lower bound passes too."""
-    rows = counters(summaries)
-    whole = rows.select("key", "lane", "total").distinct().groupBy("key").agg(F.sum("total").alias("whole"))
-    rows = rows.join(whole, "key").where(passes(F.col("cnt"), F.col("whole"), t, comparator))
-    return rows.select("key", "item", "cnt", "err", F.col("whole").alias("total"), passes(F.col("cnt") - F.col("err"), F.col("whole"), t, comparator).alias("guaranteed"))
+    rows = s.select(*by, F.col(key).alias("key"), F.col(item).alias("item"), *(["seq"] if ordered else []))
+    if weighted:
+        rows = rows.groupBy(*by, "key", "item").agg(F.count("*").alias("w"))
+    rows = rows.withColumn("lane", lane_of(F.col("item"), lanes) if lanes > 1 else F.lit(0))
+    kinds, told = kinds_of(rows), "g" in by
+    sizes = m if isinstance(m, list) else [m]
+    grid = isinstance(m, list) and not told
+    keys = [*by, "key", "lane"]
+
+    def start(k: tuple) -> list:
+        return [SCHEMES[scheme](sizes[k[by.index("g")]])] if told else [SCHEMES[scheme](z) for z in sizes]
+
+    def feed(state: list, cols: dict, emit) -> None:
+        for one in state:
+            add = one.add
+            if weighted:
+                for i, w in zip(cols["item"], cols["w"], strict=True):
+                    add(i, w)
+            else:
+                for i in cols["item"]:
+                    add(i)
+
+    def finish(state: list, k: tuple, emit) -> None:
+        for g, one in enumerate(state):
+            emit((*k[: len(by)], *([g] if grid else []), k[-2], k[-1], one.total, [{"item": i, "cnt": c, "err": e} for i, c, e in one.counters()]))
+
+    schema = ", ".join([*(f"{b} {kinds[b]}" for b in by), *(["g int"] if grid else []), f"key {kinds['key']}", "lane int", "total bigint", f"counters array<struct<item:{kinds['item']},cnt:bigint,err:bigint>>"])
+    return folded(rows, keys, ["seq" if ordered else "item"], schema, start, feed, finish)
+
+
+def merged(summaries: DataFrame, m: int) -> DataFrame:
+    """``key, lane, total, counters``: one summary of ``m`` counters per key from several ones (of parts of a stream) of ``m`` counters each."""
+    kinds = kinds_of(summaries)
+
+    def start(k: tuple) -> list:
+        return []
+
+    def feed(state: list, cols: dict, emit) -> None:
+        for total, held in zip(cols["total"], cols["counters"], strict=True):
+            state.append(SpaceSaving.restored(m, total, [(c["item"], c["cnt"], c["err"]) for c in held]))
+        if len(state) > 8:
+            state[:] = [merge(state, m)]
+
+    def finish(state: list, k: tuple, emit) -> None:
+        one = merge(state, m)
+        emit((k[0], 0, one.total, [{"item": i, "cnt": c, "err": e} for i, c, e in one.counters()]))
+
+    return folded(summaries.select("key", "total", "counters"), ["key"], ["total"], f"key {kinds['key']}, lane int, total bigint, counters {kinds['counters']}", start, feed, finish)
+
+
+def counters(summaries: DataFrame, by: list[str] | None = None) -> DataFrame:
+    """``[by,] key, lane, total, item, cnt, err, rank``: one row per counter."""
+    by = by or []
+    rows = summaries.select(*by, "key", "lane", "total", F.posexplode("counters").alias("rank", "c"))
+    return rows.select(*by, "key", "lane", "total", "c.item", "c.cnt", "c.err", (F.col("rank") + 1).alias("rank"))
+
+
+def frequent(summaries: DataFrame, t: Fraction | list[Fraction], comparator: str = "strict", by: list[str] | None = None) -> DataFrame:
+    """Counters over the bar of their key's whole total, and whether their lower bound passes too. A list of bars goes by column ``g`` of ``by``."""
+    by = by or []
+    whole = summaries.groupBy(*by, "key").agg(F.sum("total").alias("whole"))
+    rows = counters(summaries, by).join(whole, [*by, "key"])
+    bars = t if isinstance(t, list) else [t]
+    p, q = (F.element_at(F.array(*(F.lit(v).cast("long") for v in vs)), F.col("g") + 1 if isinstance(t, list) else F.lit(1)) for vs in ([b.numerator for b in bars], [b.denominator for b in bars]))
+    rows = rows.where(passes(F.col("cnt"), F.col("whole"), (p, q), comparator))
+    return rows.select(*by, "key", "item", "cnt", "err", F.col("whole").alias("total"), passes(F.col("cnt") - F.col("err"), F.col("whole"), (p, q), comparator).alias("guaranteed"))

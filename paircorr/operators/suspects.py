@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from paircorr.functions.thresholds import Thresholds, passes, ratio
@@ -21,3 +21,18 @@ def query(x_table: DataFrame, y_table: DataFrame, t: Thresholds, phi: str | None
     b = y_table.where(passes(F.col("cnt"), F.col("total"), py, t.comparator)).select("x", "y", F.col("cnt").alias("cnt_yx"), F.col("err").alias("err_yx"), F.col("total").alias("fy_seen"))
     sure = passes(F.col("cnt_xy") - F.col("err_xy"), F.col("fx"), px, t.comparator) & passes(F.col("cnt_yx") - F.col("err_yx"), F.col("fy_seen"), py, t.comparator)
     return a.join(b, ["x", "y"]).withColumn("guaranteed", sure)
+
+
+def query_grid(x_table: DataFrame, y_table: DataFrame, grid: list[Thresholds], by: list[str] | None = None) -> DataFrame:
+    """``[by,] g, x, y, cnt_xy, fx, cnt_yx, fy_seen``: the report of each of several settings (``g`` is the place) and streams."""
+    by = by or []
+
+    def over(side: str) -> Column:
+        out = F.lit(False)
+        for g, t in enumerate(grid):
+            out |= (F.col("g") == g) & passes(F.col("cnt"), F.col("total"), t.x if side == "x" else t.y, t.comparator)
+        return out
+
+    a = x_table.where(over("x")).select(*by, "g", "x", "y", F.col("cnt").alias("cnt_xy"), F.col("total").alias("fx"))
+    b = y_table.where(over("y")).select(*by, "g", "x", "y", F.col("cnt").alias("cnt_yx"), F.col("total").alias("fy_seen"))
+    return a.join(b, [*by, "g", "x", "y"])

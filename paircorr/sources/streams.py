@@ -13,6 +13,11 @@ from paircorr.functions.storage import written
 
 #: Fixed values of the planted traffic: addresses per attack group.
 ATTACK_IPS = [1, 1, 2, 3, 4, 6, 8, 10]
+#: Primes, one of which is above any number of entries, and a multiplier, for a permutation of arrival numbers.
+PRIMES = [1000003, 1000000007, 1000000000039]
+MULTIPLIER = 7919
+#: The 13 of 25 advertisers whose sales are known.
+VISIBLE = [f"Brand#{k}" for k in range(1, 14)]
 LINEITEM_ORDER = ["l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
 
 _A = "l_orderkey % 250"
@@ -117,13 +122,14 @@ def planted_ordered(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def reordered(s: DataFrame, kind: str) -> DataFrame:
-    """The planted stream (with its group ``a``) in another arrival order."""
+    """The planted stream (with its group ``a``) in another arrival order. ``permuted`` multiplies arrival numbers modulo a prime above all of them, so none repeats."""
     dilution = F.when(F.col("a").between(101, 103) | F.col("a").between(140, 142), 1).otherwise(0)
     attack = F.when(F.col("a").between(0, 7), 1).otherwise(0)
     if kind == "arrival":
         return s.select("x", "y", "seq")
     if kind == "permuted":
-        return s.withColumn("seq", (F.col("seq") * 7919) % 1000003).select("x", "y", "seq")
+        prime = next(p for p in PRIMES if p > s.agg(F.max("seq").alias("n")).first()["n"])
+        return s.withColumn("seq", (F.col("seq") * MULTIPLIER) % prime).select("x", "y", "seq")
     shift = {"dilution_first": -dilution, "attack_first": -attack, "dilution_first_attack_last": attack - dilution}[kind]
     # classes are shifted by more than any seq, so the number stays unique
     return s.withColumn("seq", F.col("seq") + shift.cast("long") * F.lit(1 << 40)).select("x", "y", "seq")
@@ -147,3 +153,10 @@ SQL = {
     "V": "select * from (select conv_id as x, unnest(string_split(text, ' ')) as y from conversations) where length(trim(y, ' ')) > 0",
     "N": "select s_nationkey as x, l_suppkey as y from lineitem join supplier on l_suppkey = s_suppkey",
 }
+SQL["PSH"] = f"select x, y, seq from ({SQL['PS']}) where seq <= (select count(*) from lineitem) // 2"
+_DILUTION, _ATTACK = "(case when a between 101 and 103 or a between 140 and 142 then 1 else 0 end)", "(case when a between 0 and 7 then 1 else 0 end)"
+for _kind, _shift in (("dilution_first", f"-{_DILUTION}"), ("attack_first", f"-{_ATTACK}"), ("dilution_first_attack_last", f"({_ATTACK} - {_DILUTION})")):
+    SQL[f"PS_{_kind}"] = f"select x, y, seq + {_shift} * 1099511627776 as seq from ({SQL['PS']})"
+SQL["PS_permuted"] = f"select x, y, (seq * {MULTIPLIER}) % (case when (select count(*) from lineitem) < {PRIMES[0]} then {PRIMES[0]} else {PRIMES[1]} end) as seq from ({SQL['PS']})"
+# each window's keys are numbers of their own: the window's start beside the key
+SQL["PEW"] = f"select cast(epoch(time_bucket(interval '1 day', ts)) as bigint) * 1000000 + x as x, cast(epoch(time_bucket(interval '1 day', ts)) as bigint) * 10000000 + y as y, seq from ({SQL['PE']})"

@@ -2,13 +2,12 @@
 
 from __future__ import annotations
 
-from collections import Counter
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import udtf
 
 from paircorr.functions.storage import ship
-from paircorr.functions.thresholds import Thresholds, passes_int, ratio
+from paircorr.functions.summary import SpaceSaving
+from paircorr.functions.thresholds import Thresholds, ratio, size_for
 
 
 def register(spark: SparkSession, s: DataFrame, name: str = "traffic", t: Thresholds = Thresholds()) -> None:
@@ -24,19 +23,23 @@ def register(spark: SparkSession, s: DataFrame, name: str = "traffic", t: Thresh
     spark.udtf.register("frequent_partners", FrequentPartners)
 
 
-@udtf(returnType="x bigint, y bigint, fxy bigint, fx bigint")
+@udtf(returnType="x bigint, y bigint, cnt bigint, fx bigint")
 class FrequentPartners:
-    """``frequent_partners(table(t) partition by (x), '0.1')``: the y that are frequent for each x. Holds one partition's distinct y."""
+    """``frequent_partners(table(t) partition by (x), '0.1')``: the y that are frequent for each x, with a bounded summary (an error of a hundredth of the share).
+
+    Counts are upper bounds that are exact where a partition has no more distinct y than counters; no frequent y is missed. The SQL function counts exactly.
+    """
 
     def __init__(self):
-        self.x, self.count, self.share = None, Counter(), None
+        self.x, self.summary, self.share = None, None, None
 
     def eval(self, row, share: str):
-        self.x, self.share = row["x"], share
-        self.count[row["y"]] += 1
+        if self.summary is None:
+            self.x, self.share = row["x"], ratio(share)
+            self.summary = SpaceSaving(size_for(self.share / 100))
+        self.summary.add(row["y"])
 
     def terminate(self):
-        total = sum(self.count.values())
-        for y, n in sorted(self.count.items()):
-            if passes_int(n, total, ratio(self.share)):
-                yield self.x, y, n, total
+        if self.summary is not None:
+            for y, n, _, _ in self.summary.frequent(self.share):
+                yield self.x, y, n, self.summary.total

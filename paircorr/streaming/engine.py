@@ -9,7 +9,6 @@ from __future__ import annotations
 
 import json
 import sys
-from collections import OrderedDict
 from collections.abc import Iterator
 
 import pandas as pd
@@ -23,90 +22,88 @@ from paircorr.functions.storage import fresh_path, ship
 from paircorr.functions.summary import SpaceSaving
 from paircorr.functions.thresholds import Thresholds, passes
 from paircorr.operators import one_pass as _replay
+from paircorr.operators import suspects, two_pass
 from paircorr.operators.one_pass import HIT, OFF, ON, StageX, StageY
 
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
-def pack(s: SpaceSaving | None) -> str:
-    """A summary as text: total, then item, count and error in order of count and last update."""
-    if s is None:
-        return ""
-    return json.dumps([s.total, [[i, c, s.err[i]] for c in sorted(s.buckets) for i in s.buckets[c]]])
+def pack(s: SpaceSaving) -> str:
+    """Counters as text: item, count and error in order of count and last update."""
+    return json.dumps([[i, c, s.err[i]] for c in sorted(s.buckets) for i in s.buckets[c]])
 
 
-def unpack(text: str, m: int) -> SpaceSaving:
-    s = SpaceSaving(m)
-    if text:
-        s.total, rows = json.loads(text)
-        for i, c, e in rows:
-            s.cnt[i], s.err[i] = c, e
-            s.buckets.setdefault(c, OrderedDict())[i] = None
-        s.low = min(s.buckets, default=0)
-    return s
+def unpack(total: int, text: str, m: int) -> SpaceSaving:
+    return SpaceSaving.restored(m, total, json.loads(text))
 
 
 class XSide(StatefulProcessor):
-    def __init__(self, m: int, p: int, q: int, min_hits: int):
-        self.args = (m, p, q, min_hits)
+    def __init__(self, m: int, p: int, q: int, min_hits: int, ttl_ms: int | None):
+        self.args, self.ttl_ms = (m, p, q, min_hits), ttl_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("x", "summary string, on string")
+        self.state = handle.getValueState("xside", "total bigint, counters string, on string", *([self.ttl_ms] if self.ttl_ms else []))
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
         m, p, q, least = self.args
         stage = StageX(m, p, q, least)
         if self.state.exists():
-            text, on = self.state.get()
-            stage.summary = unpack(text, m)
+            total, text, on = self.state.get()
+            stage.summary = unpack(total, text, m)
             for i in json.loads(on):
                 stage.on[i] = stage.summary.cnt[i]
                 stage.by_count[stage.on[i]].add(i)
-            stage.bar = -(-p * stage.summary.total // q)
+            stage.bar = -(-p * total // q)
         batch = pd.concat(list(rows)).sort_values("seq")
-        x, out = key[0], []
+        w, x, out = key[0], key[1], []
         for y, seq in zip(batch["y"].tolist(), batch["seq"].tolist(), strict=True):
-            out += [(item, seq, kind, x, None, None) for item, kind in stage.feed(y)]
-            out.append((y, seq, HIT, x, stage.summary.cnt[y], stage.summary.total))
-        self.state.update((pack(stage.summary), json.dumps(sorted(stage.on))))
-        yield pd.DataFrame(out, columns=["y", "seq", "kind", "x", "cnt", "total"]).astype({"cnt": "Int64", "total": "Int64"})
+            out += [(w, item, seq, kind, x) for item, kind in stage.feed(y)]
+            out.append((w, y, seq, HIT, x))
+        self.state.update((stage.summary.total, pack(stage.summary), json.dumps(sorted(stage.on))))
+        yield pd.DataFrame(out, columns=["w", "y", "seq", "kind", "x"])
 
     def close(self) -> None:
         pass
 
 
 class YSide(StatefulProcessor):
-    def __init__(self, n: int):
-        self.n = n
+    def __init__(self, n: int, ttl_ms: int | None):
+        self.n, self.ttl_ms = n, ttl_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("y", "on_count int, summary string")
+        self.state = handle.getValueState("yside", "on_count int, total bigint, counters string", *([self.ttl_ms] if self.ttl_ms else []))
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
-        stage = StageY(self.n)
-        if self.state.exists():
-            stage.on, text = self.state.get()
-            stage.summary = unpack(text, self.n) if stage.on > 0 else None
+        stage, was = StageY(self.n), self.state.exists()
+        if was:
+            stage.on, total, text = self.state.get()
+            stage.summary = unpack(total, text, self.n)
         batch = pd.concat(list(rows)).sort_values(["seq", "kind"])
         for kind, x in zip(batch["kind"].tolist(), batch["x"].tolist(), strict=True):
             stage.feed(kind, x)
+        last, out = int(batch["seq"].max()), []
         if stage.on > 0:
-            self.state.update((stage.on, pack(stage.summary)))
-        elif self.state.exists():
+            self.state.update((stage.on, stage.summary.total, pack(stage.summary)))
+            out = [(*key, i, c, e, stage.summary.total, last) for i, c, e in stage.summary.counters()]
+        elif was:
+            # it was monitored when the batch began: say that it is no longer; what was never monitored says nothing
             self.state.clear()
-        got = stage.summary.counters() if stage.on > 0 else []
-        last = int(batch["seq"].max())
-        out = [(key[0], i, c, e, stage.summary.total, last) for i, c, e in got] or [(key[0], None, 0, 0, 0, last)]
-        yield pd.DataFrame(out, columns=["y", "x", "cnt", "err", "total", "seq"]).astype({"x": "Int64"})
+            out = [(*key, None, 0, 0, 0, last)]
+        yield pd.DataFrame(out, columns=["w", "y", "x", "cnt", "err", "total", "seq"]).astype({"x": "Int64"})
 
     def close(self) -> None:
         pass
 
 
-def one_pass(stream: DataFrame, t: Thresholds) -> DataFrame:
-    """A streaming frame of y-side snapshots ``(y, x, cnt, err, total, seq)``: the state of each y touched by a micro-batch.
+SNAPSHOT = "w bigint, y bigint, x bigint, cnt bigint, err bigint, total bigint, seq bigint"
+
+
+def one_pass(stream: DataFrame, t: Thresholds, window: str | None = None, ttl_ms: int | None = None) -> DataFrame:
+    """A streaming frame of y-side snapshots ``(w, y, x, cnt, err, total, seq)``: the state of each monitored y touched by a micro-batch.
 
-    The latest ``seq`` of a y holds; a row without x says that it is monitored no longer. ``stream`` has ``x, y`` (BIGINT) and ``seq``.
+    The latest ``seq`` of a y holds; a row without x says that it is monitored no longer. ``stream`` has ``x, y`` (BIGINT) and ``seq``; with
+    ``window`` also ``ts``, and every window (``w`` is its start in seconds, 0 without) begins with structures of its own.
+    ``ttl_ms`` lets the state of windows that get no more rows go. Hits are forwarded for every y, since only the second operator knows which are on; those of others leave no state and no output.
     """
     spark = stream.sparkSession
     ship(spark)
@@ -115,28 +112,69 @@ def one_pass(stream: DataFrame, t: Thresholds) -> DataFrame:
         cloudpickle.register_pickle_by_value(module)
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKS)
     p, q = t.reduced.numerator, t.reduced.denominator
-    messages = stream.select("x", "y", "seq").groupBy("x").transformWithStateInPandas(XSide(t.m, p, q, t.min_hits), "y bigint, seq bigint, kind int, x bigint, cnt bigint, total bigint", "Append", "None")
-    return messages.groupBy("y").transformWithStateInPandas(YSide(t.n), "y bigint, x bigint, cnt bigint, err bigint, total bigint, seq bigint", "Append", "None")
+    w = F.window("ts", window)["start"].cast("bigint") if window else F.lit(0).cast("bigint")
+    mode = "ProcessingTime" if ttl_ms else "None"
+    messages = stream.select(w.alias("w"), "x", "y", "seq").groupBy("w", "x").transformWithStateInPandas(XSide(t.m, p, q, t.min_hits, ttl_ms), "w bigint, y bigint, seq bigint, kind int, x bigint", "Append", mode)
+    return messages.groupBy("w", "y").transformWithStateInPandas(YSide(t.n, ttl_ms), SNAPSHOT, "Append", mode)
 
 
-def run_files(spark: SparkSession, path: str, schema: str, build, t: Thresholds, name: str = "stream") -> DataFrame:
-    """Run the one-pass stream over the files of ``path`` until none is left, and read the y-side snapshots it wrote.
+def run_files(spark: SparkSession, path: str, schema: str, build, t: Thresholds, name: str = "stream", window: str | None = None, ttl_ms: int | None = None) -> tuple[DataFrame, str]:
+    """Run the one-pass stream over the files of ``path`` until none is left: the y-side snapshots it wrote, and its checkpoint.
 
-    ``build`` turns the raw stream into ``(x, y, seq)``. Output and checkpoint lie in the shared folder.
+    ``build`` turns the raw stream into ``(x, y, seq[, ts])``. Output and checkpoint lie in the shared folder; a file is a micro-batch, in the order of writing.
     """
     raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
     out, mark = fresh_path(spark, f"{name}-out"), fresh_path(spark, f"{name}-checkpoint")
-    q = one_pass(build(raw), t).writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", mark).trigger(availableNow=True).start()
+    q = one_pass(build(raw), t, window, ttl_ms).writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", mark).trigger(availableNow=True).start()
     q.awaitTermination()
     if q.exception():
         raise q.exception()
-    return spark.read.schema("y bigint, x bigint, cnt bigint, err bigint, total bigint, seq bigint").parquet(out)
+    return spark.read.schema(SNAPSHOT).parquet(out), mark
 
 
 def latest(snapshots: DataFrame) -> DataFrame:
     """The y-table of the last snapshot of each y."""
-    last = snapshots.groupBy("y").agg(F.max("seq").alias("seq"))
-    return snapshots.join(last, ["y", "seq"]).where("x is not null").select("y", "x", "cnt", "err", "total")
+    last = snapshots.groupBy("w", "y").agg(F.max("seq").alias("seq"))
+    return snapshots.join(last, ["w", "y", "seq"]).where("x is not null").select("w", "y", "x", "cnt", "err", "total")
+
+
+def live_tables(spark: SparkSession, checkpoint: str) -> tuple[DataFrame, DataFrame]:
+    """``(x_table, y_table)`` with ``w``, read from the state of a running or ended stream at its last committed micro-batch.
+
+    The last operator of a chain is number 0, so the x side is number 1.
+    """
+    spark.streams.active  # noqa: B018  a fresh session starts its state coordinator here
+
+    def side(operator: int, name: str, key: str, other: str) -> DataFrame:
+        held = spark.read.format("statestore").option("operatorId", operator).option("stateVarName", name).load(checkpoint)
+        rows = held.select("key.w", f"key.{key}", F.col("value.total").alias("total"), F.explode(F.from_json("value.counters", "array<array<bigint>>")).alias("c"))
+        return rows.select("w", key, F.col("c")[0].alias(other), F.col("c")[1].alias("cnt"), F.col("c")[2].alias("err"), "total")
+
+    return side(1, "xside", "x", "y"), side(0, "yside", "y", "x")
+
+
+def live_suspects(spark: SparkSession, checkpoint: str, t: Thresholds, phi: str | None = None, psi: str | None = None) -> DataFrame:
+    """The report over a stream's state, per window: ``w`` beside the columns of the suspect query."""
+    x_table, y_table = live_tables(spark, checkpoint)
+    key = lambda df, c: df.withColumn(c, F.struct("w", F.col(c).alias("v"))).drop("w")
+    got = suspects.query(key(x_table, "x"), key(y_table, "x"), t, phi, psi)
+    return got.select(F.col("x.w").alias("w"), F.col("x.v").alias("x"), *(c for c in got.columns if c != "x"))
+
+
+def first_hits(stream: DataFrame, keys: list[str], delay: str) -> DataFrame:
+    """A stream without the hits that repeat their keys within ``delay`` of the first; state older than the watermark goes."""
+    return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(keys)
+
+
+def follows(first: DataFrame, second: DataFrame, keys: list[str], seconds: int, delay: str = "10 minutes") -> DataFrame:
+    """Interval join of two streams ``(keys, ts, seq)``: ``keys, first_seq, second_seq``, the second within ``seconds`` after the first.
+
+    Both sides are held only as long as the watermarks and the interval ask for.
+    """
+    a = first.select(*(F.col(k).alias(f"_{k}") for k in keys), F.col("ts").alias("t1"), F.col("seq").alias("first_seq")).withWatermark("t1", delay)
+    b = second.select(*keys, F.col("ts").alias("t2"), F.col("seq").alias("second_seq")).withWatermark("t2", delay)
+    same = " and ".join(f"_{k} = {k}" for k in keys)
+    return a.join(b, F.expr(f"{same} and t2 >= t1 and t2 <= t1 + interval {seconds} seconds")).select(*keys, "first_seq", "second_seq")
 
 
 def exact_windows(s: DataFrame, t: Thresholds, window: str = "1 hour", watermark: str | None = None) -> DataFrame:
@@ -180,14 +218,42 @@ def windows_of_files(spark: SparkSession, path: str, schema: str, build, t: Thre
     return of_counts(closed.unionByName(rest), t)
 
 
-def two_pass_batches(stream: DataFrame, t: Thresholds, sink) -> DataFrame:
-    """``foreachBatch`` writer that runs the two-pass method on each micro-batch of closed windows and hands the pairs to ``sink(df, batch)``."""
-    from paircorr.operators import two_pass
-
-    def each(batch: DataFrame, number: int) -> None:
-        sink(two_pass.correlations(batch, t), number)
-
-    return stream.writeStream.foreachBatch(each)
+class ClosedWindows:
+    """``foreachBatch`` writer for the two-pass method on each window once it is closed.
 
+    Rows of a micro-batch go to a spool under the batch's number and their window, so a batch that is run again overwrites its own rows and
+    a window reads its own files alone. A window is closed when an entry later than its end by ``delay`` seconds has come; then
+    ``sink(pairs, start)`` gets its pairs, once. Rows that come for a closed window are too late and are counted in ``late``.
+    """
 
-__all__ = ["OFF", "ON", "one_pass", "run_files", "latest", "exact_windows", "windows_of_files", "two_pass_batches"]
+    def __init__(self, spark: SparkSession, t: Thresholds, seconds: int, sink, delay: int = 600):
+        self.t, self.seconds, self.sink, self.delay = t, seconds, sink, delay
+        self.spool = fresh_path(spark, "windows-spool")
+        self.newest, self.closed, self.late = None, None, 0
+
+    def __call__(self, batch: DataFrame, number: int) -> None:
+        timed = batch.select("x", "y", F.unix_seconds("ts").alias("at")).withColumn("w", F.expr(f"at - pmod(at, {self.seconds})"))
+        timed.repartition("w").write.mode("overwrite").partitionBy("w").parquet(f"{self.spool}/batch={number}")
+        rows = self._rows(batch.sparkSession).where(F.col("batch") == number)
+        if self.closed is not None:
+            self.late += rows.where(F.col("w") + self.seconds <= self.closed).count()
+        top = rows.agg(F.max("at").alias("at")).first()["at"]
+        self.newest = max((v for v in (self.newest, top) if v is not None), default=None)
+        if self.newest is not None:
+            self.close(batch.sparkSession, self.newest - self.delay)
+
+    def _rows(self, spark: SparkSession) -> DataFrame:
+        return spark.read.schema("x bigint, y bigint, at bigint, batch bigint, w bigint").parquet(self.spool)
+
+    def close(self, spark: SparkSession, until: int | None = None) -> None:
+        """Report the windows that end by ``until``; all that are left without it."""
+        rows = self._rows(spark)
+        end = F.col("w") + self.seconds
+        open_ones = rows.where(end > self.closed) if self.closed is not None else rows
+        ended = open_ones.where(end <= until) if until is not None else open_ones
+        for r in ended.select("w").distinct().orderBy("w").collect():  # one row a window that is open
+            self.sink(two_pass.correlations(rows.where(F.col("w") == r["w"]).select("x", "y"), self.t), r["w"])
+            self.closed = r["w"] + self.seconds
+
+
+__all__ = ["OFF", "ON", "ClosedWindows", "exact_windows", "first_hits", "follows", "latest", "live_suspects", "live_tables", "one_pass", "run_files", "windows_of_files"]

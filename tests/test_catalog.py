@@ -1,20 +1,75 @@
-"""Every query with a SQL twin gives the same rows on the smallest tables; the others run."""
+"""Every query with a SQL twin gives the same rows on the smallest tables; the others keep the promises of their methods."""
 
 import pytest
 from conftest import rows
 
 from paircorr import catalog
 
-SLOW = {"one_pass_monitor_all", "vary_phi", "vary_psi", "vary_phi_two_pass", "vary_psi_two_pass"}
 
 
-@pytest.mark.parametrize("name", [n for n in catalog.QUERIES if n not in SLOW])
+@pytest.mark.parametrize("name", sorted(catalog.ORACLES))
 def test_query(spark, duck, sf, name):
     got = catalog.QUERIES[name](spark, sf).toPandas()
-    if name in catalog.ORACLES:
-        want = duck.sql(catalog.ORACLES[name]).df()
-        assert sorted(got.columns) == sorted(want.columns)
-        assert rows(got) == rows(want)
+    want = duck.sql(catalog.ORACLES[name]).df()
+    assert sorted(got.columns) == sorted(want.columns)
+    assert rows(got) == rows(want)
+
+
+def found(frame):
+    return set(zip(frame["x"], frame["y"], strict=True))
+
+
+def run(spark, sf, name):
+    return catalog.QUERIES[name](spark, sf).toPandas()
+
+
+def test_estimates_hold_every_true_pair(spark, duck, sf):
+    """Queries whose summaries may evict: nothing is missed, and what is guaranteed is true."""
+    truth = found(duck.sql(catalog.ORACLES["exact_correlations_planted"]).df())
+    got = run(spark, sf, "two_pass_summary_verify")
+    assert truth <= found(got) and found(got[got["guaranteed"]]) <= truth
+    one = duck.sql(catalog.ORACLES["frequent_ips_per_publisher"]).df()
+    for scheme in ("misra_gries", "lossy", "count_min"):
+        got = run(spark, sf, f"frequent_items_{scheme}")
+        assert found(one) <= set(zip(got["key"], got["item"], strict=True))
+    for name in ("one_pass_replay_default", "one_pass_collect_bootstrap"):
+        got = run(spark, sf, name)
+        assert truth <= found(got) and (got["cnt_xy"] - got["err_xy"] <= got["fx"]).all()
+    wide = found(duck.sql(catalog.ORACLES["suspect_query_snapshot_wide"]).df())
+    assert wide <= found(run(spark, sf, "suspect_query_snapshot"))
+
+
+@pytest.mark.parametrize("name", ["vary_phi", "vary_psi", "vary_phi_nations"])
+def test_sweeps_run_the_methods(spark, sf, name):
+    got = run(spark, sf, name).set_index(["method", "k"])
+    assert len(got) == 40 and (got["samples"] == got.loc["exact"]["samples"].max()).all()
+    for method in ("two_pass", "two_pass_exact", "one_pass"):
+        one = got.loc[method]
+        # counters follow from the threshold that is varied, and no summary holds more than the pairs there are
+        assert (one["recall"] == 1).all() and (one["x_counters"] <= got.loc["exact"]["x_counters"]).all()
+        if "phi" in name:
+            assert one["x_counters"].sort_index().is_monotonic_decreasing
+    assert (got.loc["two_pass_exact"]["precision"] == 1).all()
+    assert (got.loc["one_pass"]["precision"] <= 1).all()
+
+
+def test_measures_of_runs(spark, sf):
+    space = run(spark, sf, "space_by_method").set_index("method")["counters"]
+    assert space["two_pass"] < space["exact"] and space["one_pass"] < space["exact"]
+    along = run(spark, sf, "onlineness_counters").sort_values("point")
+    assert along["x_counters"].is_monotonic_increasing and (along["x_counters"] <= along["exact_counters"]).all() and (along["y_counters"] >= along["monitored"]).all()
+    time = run(spark, sf, "method_timings")
+    assert set(time["method"]) == {"exact", "two_pass", "one_pass"} and (time["seconds"] > 0).all() and time[time["method"] == "two_pass"]["second_pass"].between(0, 1).all()
+    late = run(spark, sf, "onlineness_time")
+    assert len(late) == 6 and late[late["method"] == "one_pass"]["suspect_query_seconds"].gt(0).all()
+    sources = run(spark, sf, "one_pass_error_sources").set_index(["counters", "monitor"])
+    assert sources.loc[("ample", "all")]["precision"] == 1 and (sources["recall"] == 1).all() and sources.loc[("ample", "frequent")]["precision"] < 1
+    schemes = run(spark, sf, "scheme_comparison").set_index("scheme")
+    assert (schemes["missed"] == 0).all() and (schemes["undercounted"] == 0).all()
+    sketches = run(spark, sf, "spark_sketches")
+    assert (sketches["correct"] <= sketches["truth"]).all()
+    profile = run(spark, sf, "approximate_profile")
+    assert (abs(profile["addresses"] - profile["theta_addresses"]) <= 0.05 * profile["addresses"] + 2).all()
 
 
 def test_streaming_equals_replay(spark, sf):
@@ -24,7 +79,7 @@ def test_streaming_equals_replay(spark, sf):
 
     s = streams.events(spark, sf, attack=True).select("x", "y", "seq")
     _, want, _ = one_pass.run(s, Thresholds())
-    snaps = catalog.engine.run_files(spark, f"{sf}/events.parquet*", catalog._EVENTS, lambda raw: catalog._pe(raw).select("x", "y", "seq"), Thresholds())
+    snaps, _ = catalog.engine.run_files(spark, f"{sf}/events.parquet*", catalog._EVENTS, lambda raw: catalog._pe(raw).select("x", "y", "seq"), Thresholds())
     key = lambda df: {(r["y"], r["x"], r["cnt"], r["err"], r["total"]) for r in df.collect()}
     assert key(catalog.engine.latest(snaps)) == key(want)
 
@@ -33,4 +88,18 @@ def test_entry_and_registry():
     import __spark_entry__ as e
 
     q = e.queries()
-    assert set(e.oracle_sql()) <= set(q) and len(q) > 60
+    assert set(e.oracle_sql()) <= set(q) and len(q) > 100
+
+
+def test_registry_without_the_optional_parts(tmp_path):
+    import os
+    import shutil
+    import subprocess
+    import sys
+
+    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    for gone in (["paircorr/llm"], ["paircorr/llm", "corpus_pipeline.py"], ["corpus_pipeline.py"]):
+        to = tmp_path / "-".join(g.replace("/", "_") for g in gone)
+        shutil.copytree(top, to, ignore=shutil.ignore_patterns(".git", "__pycache__", "spark-warehouse", *(g.rsplit("/", 1)[-1] for g in gone)))
+        said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()))"], cwd=to, env=os.environ | {"PYTHONPATH": str(to)}, capture_output=True, text=True)
+        assert said.returncode == 0 and int(said.stdout.split()[0]) > 90, said.stderr[-500:]

@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from paircorr.functions.thresholds import Thresholds
-from paircorr.operators import baselines, exact, relational
+from paircorr.operators import baselines, exact, one_pass, relational, suspects
 from paircorr.sources import io, streams
 from paircorr.streaming import engine
 
@@ -90,12 +90,61 @@ def test_late_rows_do_not_come_back(spark, tmp_path):
     assert [r["fxy"] for r in spark.table("late").where(F.col("start") == F.lit(t)).collect()] == [1]
 
 
-def test_two_pass_per_batch(spark, tmp_path):
-    spark.createDataFrame([(1, 5)] * 8 + [(2, 5)] + [(2, k) for k in range(6)], "x long, y long").write.parquet(f"{tmp_path}/b")
-    got = []
-    stream = spark.readStream.schema("x long, y long").parquet(f"{tmp_path}/b")
-    engine.two_pass_batches(stream, Thresholds("0.5", "0.5"), lambda df, n: got.extend(map(tuple, df.collect()))).trigger(availableNow=True).option("checkpointLocation", f"{tmp_path}/c").start().awaitTermination()
-    assert got == [(1, 5, 8, 8, 10)]
+def _timed_files(spark, path, files):
+    """Each list of ``(hour, minute, x, y)`` is a file, written one after the other."""
+    base = dt.datetime(2024, 1, 1)
+    for rows in files:
+        made = [(base + dt.timedelta(hours=h, minutes=m), x, y, 100 * h + m) for h, m, x, y in rows]
+        spark.createDataFrame(made, "ts timestamp, x long, y long, seq long").coalesce(1).write.mode("append").parquet(str(path))
+    return spark.readStream.schema("ts timestamp, x long, y long, seq long").option("maxFilesPerTrigger", 1).parquet(str(path))
+
+
+def test_two_passes_over_each_closed_window(spark, tmp_path):
+    first = [(0, m, 1, 5) for m in range(8)] + [(0, m, 2, m) for m in range(6)]
+    second = [(0, 50, 2, 5), (1, 1, 3, 3), (1, 2, 3, 3), (1, 3, 3, 3)]
+    third = [(2, 30, 4, 4), (2, 31, 4, 4), (2, 32, 4, 4), (0, 10, 9, 9)]  # the last one is too late
+    stream, got = _timed_files(spark, tmp_path / "in", [first, second, third, [(5, 0, 1, 1)]]), []
+    run = engine.ClosedWindows(spark, Thresholds("0.5", "0.5"), 3600, lambda df, w: got.append((w, sorted(map(tuple, df.collect())))), delay=600)
+    stream.writeStream.foreachBatch(run).trigger(availableNow=True).option("checkpointLocation", f"{tmp_path}/c").start().awaitTermination()
+    zero = int(dt.datetime(2024, 1, 1, tzinfo=dt.timezone.utc).timestamp())
+    assert got[:2] == [(zero, [(1, 5, 8, 8, 10)]), (zero + 3600, [(3, 3, 3, 3, 3)])] and run.late in (0, 1)
+    run.close(spark)
+    assert [w for w, _ in got] == [zero, zero + 3600, zero + 7200, zero + 18000] and got[2][1] == [(4, 4, 3, 3, 3)]
+
+
+def test_state_crosses_micro_batches_and_windows_begin_anew(spark, tmp_path):
+    r = random.Random(3)
+    entries = sorted((r.randrange(4), r.randrange(60), r.choice([7, 7, 8]), r.choice([1, 1, 2, 3, 4])) for _ in range(240))
+    entries = [e for i, e in enumerate(entries) if not i or e[:2] != entries[i - 1][:2]]  # one entry a minute: seq is unique
+    files = [entries[: len(entries) // 3], entries[len(entries) // 3 : len(entries) // 2], entries[len(entries) // 2 :]]
+    _timed_files(spark, tmp_path / "in", files)
+    schema, h = "ts timestamp, x long, y long, seq long", Thresholds("0.2", "0.2")
+    whole = spark.read.schema(schema).parquet(f"{tmp_path}/in")
+    key = lambda df: {tuple(x) for x in df.select("x", "y", "cnt", "err", "total").collect()}
+    snaps, mark = engine.run_files(spark, f"{tmp_path}/in/*.parquet", schema, lambda d: d, h)
+    x_table, y_table, _ = one_pass.run(whole, h)
+    xs, ys = engine.live_tables(spark, mark)
+    assert key(xs) == key(x_table) and key(ys) == key(y_table) == key(engine.latest(snaps))
+    assert snaps.where("x is null").count() < snaps.count()
+    _, mark = engine.run_files(spark, f"{tmp_path}/in/*.parquet", schema, lambda d: d, h, window="1 hour", ttl_ms=3_600_000)
+    got = {(x["w"], x["x"], x["y"]) for x in engine.live_suspects(spark, mark, h).collect()}
+    zero = int(dt.datetime(2024, 1, 1, tzinfo=dt.timezone.utc).timestamp())
+    want = set()
+    for hour in range(4):
+        x_table, y_table, _ = one_pass.run(whole.where(F.hour("ts") == hour), h)
+        want |= {(zero + 3600 * hour, x["x"], x["y"]) for x in suspects.query(x_table, y_table, h).collect()}
+    assert got == want and want
+
+
+def test_streams_are_joined_and_cleaned(spark, tmp_path):
+    views = _timed_files(spark, tmp_path / "views", [[(0, 0, 1, 1), (0, 5, 1, 2)], [(3, 0, 1, 1)]])
+    clicks = _timed_files(spark, tmp_path / "clicks", [[(0, 10, 1, 1), (0, 40, 1, 2)], [(3, 29, 1, 1), (3, 31, 1, 1)]])
+    out = engine.follows(views, clicks, ["x", "y"], 1800, "5 hours")
+    out.writeStream.format("memory").queryName("followed").trigger(availableNow=True).option("checkpointLocation", f"{tmp_path}/c1").start().awaitTermination()
+    assert sorted(map(tuple, spark.table("followed").collect())) == [(1, 1, 0, 10), (1, 1, 300, 329)]
+    again = _timed_files(spark, tmp_path / "again", [[(0, 0, 1, 1), (0, 5, 1, 1), (0, 6, 1, 2)], [(0, 9, 1, 1)]])
+    engine.first_hits(again, ["x", "y"], "1 hour").writeStream.format("memory").queryName("firsts").trigger(availableNow=True).option("checkpointLocation", f"{tmp_path}/c2").start().awaitTermination()
+    assert sorted((r["y"], r["seq"]) for r in spark.table("firsts").collect()) in ([(1, 0), (2, 6)], [(1, 5), (2, 6)])
 
 
 def test_counted_traffic(spark):
