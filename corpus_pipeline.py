@@ -17,9 +17,12 @@ ORACLE_SQL = None
 
 
 def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops texts whose language cannot be told: null, empty, or without a letter."""
+    """Drops texts whose language cannot be told (null, empty, or without a letter) and those the classifier holds for none of the learned languages.
+
+    Where no row has a language to learn from, nothing can be told and no row stays.
+    """
     out = lang_id.identify(docs, lang_id.train(docs))
-    return out.where(F.col("_pc_lang") != lang_id.UNKNOWN).drop("_pc_lang", "_pc_score")
+    return out.where((F.col("_pc_lang") != lang_id.UNKNOWN) & F.col("_pc_known")).select(docs.columns)
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -32,9 +35,8 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the smallest id of each group of near duplicates (five-word shingles, similarity 0.8 or more); rows without an id stay."""
-    gone = near_dup.classes(docs).where(F.col("id") != F.col("component")).select(F.col("id").alias("_pc_id")).distinct()
-    return docs.join(gone, F.col("doc_id") == F.col("_pc_id"), "left_anti")
+    """Keeps one row of each group of near duplicates, that of the smallest id (five-word shingles, similarity 0.8 or more); rows without an id stay."""
+    return near_dup.keep_one(docs)
 
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

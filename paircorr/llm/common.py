@@ -1,17 +1,13 @@
-"""What the training-data operators share: shared storage, shipping of the package, components."""
+"""What the training-data operators share: text rules, storage, components."""
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
-from pathlib import Path
-
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
+from paircorr.functions.storage import discard, shared_dir, ship, written
+
 #: The white space of every word and line contract, and the letters that are lower-cased.
 SPACES = " \t\n\x0b\x0c\r"
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -23,34 +19,6 @@ def ascii_lower(c: Column) -> Column:
     return F.translate(c, UPPER, LOWER)
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors see: spark.checkpoint.dir, or a local one where that is unset (tests)."""
-    told = spark.conf.get("spark.checkpoint.dir", None)
-    return told.rstrip("/") if told else f"file://{tempfile.gettempdir()}/paircorr-shared"
-
-
-def written(df: DataFrame, name: str = "t") -> DataFrame:
-    """Write ``df`` as a table in the shared folder and read it back: lineage ends in durable files."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def ship(spark: SparkSession) -> None:
-    """Send this package to the executors, so that Python workers can import it wherever they run."""
-    sc = spark.sparkContext
-    if getattr(sc, "_paircorr_shipped", False):
-        return
-    top = Path(__file__).resolve().parents[2]
-    out = Path(tempfile.mkdtemp()) / "paircorr_src.zip"
-    with zipfile.ZipFile(out, "w") as z:
-        for p in sorted((top / "paircorr").rglob("*.py")):
-            z.write(p, os.path.relpath(p, top))
-    sc.addPyFile(str(out))
-    sc._paircorr_shipped = True
-
-
 def widened(schema: StructType, more: str) -> StructType:
     """A new schema with further fields, as in ``a double, b string``."""
     out = StructType(list(schema.fields))
@@ -81,6 +49,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     nodes = written(e.select(F.col("u").alias("id")).unionByName(e.select(F.col("v").alias("id"))).distinct(), "cc-nodes")
     before = None
     for _ in range(max_rounds):
+        last = e
         # each u points at neighbours v < u; hang the larger neighbours of every node on its minimum
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -96,6 +65,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
             .distinct()
         )
         e = written(small, "cc")
+        discard(last)
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             break
@@ -104,3 +74,6 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         raise RuntimeError("components did not settle")
     root = e.groupBy("u").agg(F.min("v").alias("root"))
     return nodes.join(root, nodes.id == root.u, "left").select("id", F.coalesce("root", "id").alias("root"))
+
+
+__all__ = ["LOWER", "SPACES", "UPPER", "ascii_lower", "components", "discard", "held_remainder", "shared_dir", "ship", "widened", "written"]

@@ -93,6 +93,40 @@ def test_near_duplicate_edges(spark):
     assert [(x["id"], x["component"]) for x in near_dup.classes(df).orderBy("id").collect()] == [(0, 0), (1, 0), (1, 0)]
 
 
+def test_rows_that_share_an_id_keep_their_own_links(spark):
+    r = random.Random(11)
+    vocab = ["w%d" % k for k in range(900)]
+    a, b = (r.choices(vocab, k=120) for _ in range(2))
+    docs = [(5, " ".join(a)), (5, " ".join(b)), (8, " ".join(a[:-1])), (9, " ".join(b[:-1])), (10, "alone " * 9), (5, " ".join(a))]
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    assert sorted((x["id"], x["component"]) for x in near_dup.classes(df).collect()) == [(5, 5), (5, 5), (5, 5), (8, 5), (9, 5), (10, 10)]
+    left = [(x["doc_id"], x["text"]) for x in near_dup.keep_one(df).collect()]
+    # one of each group: both groups have the smallest id 5, and its row that is there twice stays once
+    assert sorted(left) == sorted([(5, " ".join(a)), (5, " ".join(b)), (10, "alone " * 9)])
+
+
+@pytest.mark.parametrize("crowd", [0, near_dup.CROWD])
+def test_crowded_keys_equal_brute_force(spark, crowd, monkeypatch):
+    monkeypatch.setattr(near_dup, "BLOCK", 1024 if crowd else 48)
+    r = random.Random(12)
+    vocab = ["w%d" % k for k in range(3000)]
+    # many unlike documents with a long passage in common; copies of one text whose smallest id is far from the rest; loose copies of another
+    passage, base, loose = (r.choices(vocab, k=k) for k in (70, 150, 150))
+    docs = [(1000 + k, " ".join(passage + r.choices(vocab, k=30))) for k in range(500)]
+    for k in range(260):
+        w = list(base)
+        for _ in range(7 if k == 0 else r.choice([0, 1, 1, 2])):
+            w[r.randrange(len(w))] = r.choice(vocab)
+        docs.append((k, " ".join(w)))
+    for k in range(160):
+        w = list(loose)
+        for _ in range(r.choice([3, 4, 5])):
+            w[r.randrange(len(w))] = r.choice(vocab)
+        docs.append((3000 + k, " ".join(w)))
+    got = {x["id"]: (x["n_shingles"], x["component"]) for x in near_dup.classes(spark.createDataFrame(docs, "doc_id long, text string"), crowd=crowd).collect()}
+    assert got == brute_groups(docs, 5, 80, 100)
+
+
 # ---- vectors
 
 
@@ -135,10 +169,24 @@ def test_vector_query(spark, duck, sf):
     assert vector_dup.near_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).collect() == []
 
 
-def test_line_query(spark, duck, sf):
+@pytest.mark.parametrize("most", [line_dedup.BROADCAST_LINES, -1])
+def test_line_query(spark, duck, sf, most, monkeypatch):
+    monkeypatch.setattr(line_dedup, "BROADCAST_LINES", most)
     assert rows(line_dedup.query(spark, sf).toPandas()) == rows(duck.sql(line_dedup.ORACLE).df())
 
 
+def test_crowded_buckets_of_vectors(spark, monkeypatch):
+    monkeypatch.setattr(vector_dup, "BLOCK", 16)
+    r = np.random.default_rng(17)
+    base = r.normal(size=16)
+    data = [(k, [float(v) for v in base + r.normal(size=16) * 0.1], 1, "x") for k in range(150)] + [(500 + k, [float(v) for v in r.normal(size=16)], 1, "x") for k in range(60)]
+    got = {x["id"]: x["n_links"] for x in vector_dup.near_vectors(spark.createDataFrame(data, "vec_id long, embedding array<double>, label int, key string")).collect()}
+    m = np.array([d[1] for d in data])
+    m /= np.linalg.norm(m, axis=1, keepdims=True)
+    want = (m @ m.T >= 0.93).sum(1) - 1
+    assert sum(got.values()) >= 0.99 * want.sum() and all(got[d[0]] <= w for d, w in zip(data, want, strict=True))
+
+
 # ---- decontamination
 
 
@@ -206,8 +254,34 @@ def test_leaks_with_a_changed_end_are_found(spark):
     assert len(got) == 200 and got == set(brute_leaks(docs, items))
 
 
+def test_leaks_with_clashing_columns(spark):
+    d = spark.createDataFrame([(1, "one two three four five six seven eight", 1, "q"), (None, "one two three four five six seven eight", 2, "q"), (2, "quite another", 3, "q")], "doc_id long, text string, start int, item string")
+    b = spark.createDataFrame([(7, "one two three four five six seven", "x"), (7, "one two three four five six seven", "x")], "item_id long, text string, h string")
+    assert {(x["id"], x["item"], x["start"]) for x in decontam.search(d, b).collect()} == {(1, 7, 0), (None, 7, 0)}
+    assert [(x["doc_id"], x["start"], x["item"]) for x in decontam.clean(d, b).collect()] == [(2, 3, "q")]
+
+
+def test_leaks_near_the_threshold_lie_within_the_radius(spark):
+    r = random.Random(10)
+    vocab = ["v%d" % k for k in range(4000)]
+    items = [(i, " ".join(r.choices(vocab, k=r.randint(13, 90)))) for i in range(250)]
+    docs = []
+    for i, t in items:
+        w = t.split()
+        u = list(w)
+        for _ in range(200):  # change words in all places as long as the window still passes
+            v = list(u)
+            v[r.randrange(len(v))] = r.choice(vocab)
+            if not brute_leaks([(0, " ".join(v))], [(0, t)]):
+                break
+            u = v
+        docs.append((i, " ".join(r.choices(vocab, k=9) + u + r.choices(vocab, k=9))))
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    assert {(x["id"], x["item"]) for x in decontam.search(d, b).collect()} == set(brute_leaks(docs, items)) == {(i, i) for i in range(250)}
+
+
 def test_block_bounds_cover_the_radius():
-    for radius in range(4, 20):
+    for radius in range(8, 30):
         assert sum(e + 1 for e in decontam.block_bounds(radius)) == radius + 1
 
 
@@ -346,3 +420,28 @@ def test_pipeline_stages_equal_brute_force(spark, sf):
     assert set(before) - set(after) == {k[0] for k in brute_leaks(some, items)}
     before, after = steps["byte_bpe"]
     assert after.count() == before.count() and zlib.crc32(b"") == 0
+
+
+def test_pipeline_stages_on_edge_inputs(spark, tmp_path):
+    import corpus_pipeline as p
+
+    long = " ".join(f"word{k}" for k in range(3000))
+    item = "the quick brown fox jumps over the lazy dog near the old river bank today"
+    rows_ = [(None, "a row without an id stays", "en", "s", 1), (1, None, "en", "s", 0), (2, "", "en", None, 0), (3, " \n\t", None, "s", 3), (4, long, "en", "s", None), (5, long, "en", "s", 2), (6, "short text", "en", "s", 1)]
+    rows_ += [(6, "short text", "en", "s", 1), (7, "the same id twice with one text", "en", "s", 1), (7, "and quite another one under it here", "en", "s", 1), (8, f"before {item} after", "en", "s", 1), (9, "\u4f60\u597d\u4e16\u754c\u4f60\u4eec\u90fd\u597d", None, "s", 1)]
+    docs = spark.createDataFrame([(*x, "clash", k, k) for k, x in enumerate(rows_)], "doc_id long, text string, lang string, source string, n_chars long, id string, component long, row long")
+    spark.createDataFrame([(1, item), (2, None), (3, "")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    wanted = {
+        "language_id": [None, 4, 5, 6, 6, 7, 7, 8],
+        "line_dedup": [None, 4, 5, 6, 6, 7, 7, 8],
+        "minhash_near_dedup": [None, 4, 6, 7, 7, 8],
+        "benchmark_decontamination": [None, 4, 6, 7, 7],
+        "byte_bpe": [None, 4, 6, 7, 7],
+    }
+    now = docs
+    for name, stage in p.STAGES:
+        assert stage(spark, docs.limit(0), str(tmp_path)).collect() == []
+        out = common.written(stage(spark, now, str(tmp_path)), "edge")
+        assert sorted((x["doc_id"] for x in out.collect()), key=repr) == sorted(wanted[name], key=repr), name
+        assert name == p.STAGES[-1][0] or out.columns == docs.columns
+        now = out
