@@ -103,7 +103,7 @@ def one_pass(stream: DataFrame, t: Thresholds, window: str | None = None, ttl_ms
 
     The latest ``seq`` of a y holds; a row without x says that it is monitored no longer. ``stream`` has ``x, y`` (BIGINT) and ``seq``; with
     ``window`` also ``ts``, and every window (``w`` is its start in seconds, 0 without) begins with structures of its own.
-    ``ttl_ms`` lets the state of windows that get no more rows go. Hits are forwarded for every y, since only the second operator knows which are on; those of others leave no state and no output.
+    ``ttl_ms`` lets the state of windows that get no more rows go; it needs a trigger that goes on, since a stream that minds the clock has always another batch to run. Hits are forwarded for every y, since only the second operator knows which are on; those of others leave no state and no output.
     """
     spark = stream.sparkSession
     ship(spark)
@@ -118,14 +118,14 @@ def one_pass(stream: DataFrame, t: Thresholds, window: str | None = None, ttl_ms
     return messages.groupBy("w", "y").transformWithStateInPandas(YSide(t.n, ttl_ms), SNAPSHOT, "Append", mode)
 
 
-def run_files(spark: SparkSession, path: str, schema: str, build, t: Thresholds, name: str = "stream", window: str | None = None, ttl_ms: int | None = None) -> tuple[DataFrame, str]:
+def run_files(spark: SparkSession, path: str, schema: str, build, t: Thresholds, name: str = "stream", window: str | None = None) -> tuple[DataFrame, str]:
     """Run the one-pass stream over the files of ``path`` until none is left: the y-side snapshots it wrote, and its checkpoint.
 
     ``build`` turns the raw stream into ``(x, y, seq[, ts])``. Output and checkpoint lie in the shared folder; a file is a micro-batch, in the order of writing.
     """
     raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
     out, mark = fresh_path(spark, f"{name}-out"), fresh_path(spark, f"{name}-checkpoint")
-    q = one_pass(build(raw), t, window, ttl_ms).writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", mark).trigger(availableNow=True).start()
+    q = one_pass(build(raw), t, window).writeStream.format("parquet").outputMode("append").option("path", out).option("checkpointLocation", mark).trigger(availableNow=True).start()
     q.awaitTermination()
     if q.exception():
         raise q.exception()

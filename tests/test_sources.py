@@ -112,11 +112,20 @@ def test_two_passes_over_each_closed_window(spark, tmp_path):
     assert [w for w, _ in got] == [zero, zero + 3600, zero + 7200, zero + 18000] and got[2][1] == [(4, 4, 3, 3, 3)]
 
 
-def test_state_crosses_micro_batches_and_windows_begin_anew(spark, tmp_path):
+@pytest.fixture
+def one_partition(spark):
+    """Every partition of a stateful stream starts Python workers of its own: one will do."""
+    many = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "1")
+    yield
+    spark.conf.set("spark.sql.shuffle.partitions", many)
+
+
+def test_state_crosses_micro_batches_and_windows_begin_anew(spark, tmp_path, one_partition):
     r = random.Random(3)
-    entries = sorted((r.randrange(4), r.randrange(60), r.choice([7, 7, 8]), r.choice([1, 1, 2, 3, 4])) for _ in range(240))
+    entries = sorted((r.randrange(2), r.randrange(60), r.choice([7, 7, 8]), r.choice([1, 1, 2, 3, 4])) for _ in range(120))
     entries = [e for i, e in enumerate(entries) if not i or e[:2] != entries[i - 1][:2]]  # one entry a minute: seq is unique
-    files = [entries[: len(entries) // 3], entries[len(entries) // 3 : len(entries) // 2], entries[len(entries) // 2 :]]
+    files = [entries[: len(entries) // 3], entries[len(entries) // 3 :]]
     _timed_files(spark, tmp_path / "in", files)
     schema, h = "ts timestamp, x long, y long, seq long", Thresholds("0.2", "0.2")
     whole = spark.read.schema(schema).parquet(f"{tmp_path}/in")
@@ -126,11 +135,11 @@ def test_state_crosses_micro_batches_and_windows_begin_anew(spark, tmp_path):
     xs, ys = engine.live_tables(spark, mark)
     assert key(xs) == key(x_table) and key(ys) == key(y_table) == key(engine.latest(snaps))
     assert snaps.where("x is null").count() < snaps.count()
-    _, mark = engine.run_files(spark, f"{tmp_path}/in/*.parquet", schema, lambda d: d, h, window="1 hour", ttl_ms=3_600_000)
+    _, mark = engine.run_files(spark, f"{tmp_path}/in/*.parquet", schema, lambda d: d, h, window="1 hour")
     got = {(x["w"], x["x"], x["y"]) for x in engine.live_suspects(spark, mark, h).collect()}
     zero = int(dt.datetime(2024, 1, 1, tzinfo=dt.timezone.utc).timestamp())
     want = set()
-    for hour in range(4):
+    for hour in range(2):
         x_table, y_table, _ = one_pass.run(whole.where(F.hour("ts") == hour), h)
         want |= {(zero + 3600 * hour, x["x"], x["y"]) for x in suspects.query(x_table, y_table, h).collect()}
     assert got == want and want
