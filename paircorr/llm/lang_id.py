@@ -17,14 +17,18 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from paircorr.llm.common import held_remainder, ship, widened
+from paircorr.llm.common import held_remainder, ship
 
 ORDERS = (1, 2, 3, 4)
 BUCKETS = 1 << 17
-#: Bounds of what the classifier is fitted on: labelled rows, landmarks, languages.
+#: Bounds of what the classifier is fitted on: labelled rows and landmarks. A weight matrix has a column a language: more of them are refused.
 SAMPLE_ROWS = 3000
 LANDMARKS = 256
 MAX_LANGS = 300
+#: A text is in no learned language if less than this part of its byte pairs occurs in the rows learned from (another script, mostly).
+FLOOR = 0.5
+#: Texts that are turned at a time.
+ROWS = 128
 RIDGE = 1e-3
 UNKNOWN = "und"
 
@@ -32,6 +36,15 @@ _MIX = [np.uint32(x) for x in (0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35, 0x27D4EB2F)]
 _letter = re.compile(r"[^\W\d_]")
 
 
+def _bytes(text: str) -> np.ndarray:
+    return np.frombuffer(f" {text} ".lower().encode("utf-8", "replace"), np.uint8).astype(np.uint32)
+
+
+def _pairs(text: str) -> np.ndarray:
+    data = _bytes(text)
+    return (data[:-1] << np.uint32(8)) | data[1:]
+
+
 class Spectrum:
     """Turns texts to sorted bucket numbers of their distinct n-grams."""
 
@@ -39,7 +52,7 @@ class Spectrum:
         self.orders, self.buckets, self.seen = orders, buckets, np.zeros(buckets, bool)
 
     def __call__(self, text: str) -> np.ndarray:
-        data = np.frombuffer(f" {text} ".lower().encode("utf-8", "replace"), np.uint8).astype(np.uint32)
+        data = _bytes(text)
         key = np.zeros(len(data), np.uint32)
         for n in range(1, max(self.orders) + 1):
             if n > len(data):
@@ -58,24 +71,32 @@ class Model:
     langs: list[str]
     weight: np.ndarray  # buckets x languages
     orders: tuple[int, ...]
+    pairs: np.ndarray | None = None  # byte pairs of the rows learned from
 
-    def score(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
-        """Language and confidence (0 to 1) of each text, by one segmented product per batch."""
+    def margins(self, texts: list[str]) -> np.ndarray:
+        """Texts by languages: kernel rows times weights, by one segmented product."""
         get = _spectrum(self.orders, len(self.weight))
-        pred, conf = [UNKNOWN] * len(texts), [0.0] * len(texts)
+        sets = [get(t) for t in texts]
+        sizes = np.array([len(s) for s in sets])
+        starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+        return np.add.reduceat(self.weight[np.concatenate(sets)], starts, axis=0) / np.sqrt(sizes)[:, None]
+
+    def familiar(self, text: str) -> bool:
+        return bool(self.pairs[_pairs(text)].mean() >= FLOOR)
+
+    def score(self, texts: list[str | None]) -> tuple[list[str], list[float], list[bool]]:
+        """Language, confidence (0 to 1) and whether it looks like any learned language, of each text."""
+        pred, conf, known = [UNKNOWN] * len(texts), [0.0] * len(texts), [False] * len(texts)
         rows = [i for i, t in enumerate(texts) if t and _letter.search(t)]
         if not rows or not self.langs:
-            return pred, conf
-        for some in (rows[i : i + 128] for i in range(0, len(rows), 128)):
-            sets = [get(texts[i]) for i in some]
-            sizes = np.array([len(s) for s in sets])
-            starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-            value = np.add.reduceat(self.weight[np.concatenate(sets)], starts, axis=0) / np.sqrt(sizes)[:, None]
+            return pred, conf, known
+        for some in (rows[i : i + ROWS] for i in range(0, len(rows), ROWS)):
+            value = self.margins([texts[i] for i in some])
             p = np.exp(4.0 * (value - value.max(1, keepdims=True)))
             p /= p.sum(1, keepdims=True)
             for i, k, s in zip(some, value.argmax(1), p.max(1), strict=True):
-                pred[i], conf[i] = self.langs[k], float(s)
-        return pred, conf
+                pred[i], conf[i], known[i] = self.langs[k], float(s), self.familiar(texts[i])
+        return pred, conf, known
 
 
 _spectra: dict = {}
@@ -122,7 +143,10 @@ def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: f
     weight = np.zeros((buckets, len(names)), np.float32)
     for j, s in enumerate(marked):
         weight[s] += (w[j] / root[marks[j]]).astype(np.float32)
-    return Model(names, weight, orders)
+    pairs = np.zeros(1 << 16, bool)
+    for t in texts:
+        pairs[_pairs(t)] = True
+    return Model(names, weight, orders, pairs)
 
 
 def training_sample(docs: DataFrame, where: Column | None, id_col: str, text_col: str, lang_col: str, rows: int) -> list:
@@ -131,9 +155,11 @@ def training_sample(docs: DataFrame, where: Column | None, id_col: str, text_col
     labelled = labelled.where("lang is not null and text is not null and id is not null")
     if where is not None:
         labelled = labelled.where(where)
-    counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGS).collect()}
+    counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).limit(MAX_LANGS + 1).collect()}
     if not counts:
         return []
+    if len(counts) > MAX_LANGS:
+        raise ValueError(f"more than {MAX_LANGS} languages: group the labels")
     share = F.create_map(*(x for k, n in counts.items() for x in (F.lit(k), F.lit(min(1.0, rows / len(counts) / n)))))
     chosen = labelled.where((F.pmod(F.xxhash64("id", F.lit(3)), F.lit(1 << 20)) / F.lit(1 << 20)) < F.coalesce(share[F.col("lang")], F.lit(0.0)))
     return sorted(chosen.limit(4 * rows).collect(), key=lambda r: (str(r["id"]), r["text"]))
@@ -146,26 +172,30 @@ def train(docs: DataFrame, where: Column | None = None, id_col: str = "doc_id",
 
 
 def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
-    """All rows and columns of ``docs`` plus ``_pc_lang`` and ``_pc_score``.
+    """All rows and columns of ``docs`` plus ``_pc_lang``, ``_pc_score`` and ``_pc_known``.
 
-    Null texts and texts without a letter (empty ones too) get ``und`` and 0; so does every text where
-    nothing was labelled. Ties go to the first language by name. Whole texts are read, repeated rows and
-    rows of an empty table pass as they are.
+    Null texts and texts without a letter (empty ones too) get ``und``, 0 and false; so does every text where
+    nothing was labelled. ``_pc_known`` is false too for texts most of whose byte pairs no learned row has. Ties go to the first
+    language by name. Whole texts are read, repeated rows and rows of an empty table pass as they are. Only the text goes to Python.
     """
     spark = docs.sparkSession
     ship(spark)
     told = spark.sparkContext.broadcast(model)  # buckets x languages: a fixed size
-    schema = widened(docs.schema, "_pc_lang string, _pc_score double")
-    at = docs.columns.index(text_col)
-    names = schema.names
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         m = told.value
         for b in batches:
-            lang, score = m.score(b.column(at).to_pylist())
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(lang, pa.string()), pa.array(score, pa.float64())], names=names)
-
-    return docs.mapInArrow(run, schema)
+            lang, score, known = [], [], []
+            for at in range(0, len(b), ROWS):
+                for out, more in zip((lang, score, known), m.score(b.slice(at, ROWS).to_pylist()), strict=True):
+                    out += more
+            yield pa.StructArray.from_arrays([pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(known, pa.bool_())], names=["lang", "score", "known"])
+
+    run.__annotations__ = {"batches": Iterator[pa.Array], "return": Iterator[pa.Array]}
+    # not to be worked out again for a filter on its result
+    told_of = F.arrow_udf(run, "lang string, score double, known boolean").asNondeterministic()
+    out = docs.withColumn("_pc_told", told_of(F.col(text_col)))
+    return out.withColumns({"_pc_lang": F.col("_pc_told.lang"), "_pc_score": F.col("_pc_told.score"), "_pc_known": F.col("_pc_told.known")}).drop("_pc_told")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
