@@ -2,8 +2,8 @@
 
 Candidates are found per kind with regular expressions; positions come from the pieces between
 matches. The value of every candidate is hashed and counted by distinct repositories and owners over the whole
-corpus: one that many owners share is a copied example, one that few hold looks live. Of the kinds
-that only this method adds, live-looking candidates alone become spans; base spans always stay, with their verdict.
+corpus: one that many owners share, or that many repositories hold even under one owner, is a copied example; one that few hold looks live.
+Of the kinds that only this method adds, live-looking candidates alone become spans; base spans always stay, and every one has its verdict.
 """
 
 from __future__ import annotations
@@ -25,8 +25,9 @@ ADDED = [
     ("pem", r"-----BEGIN [A-Z ]{0,30}PRIVATE KEY-----[A-Za-z0-9+/=\s]{16,}", 0, 40),
     ("userinfo", r"[a-z][a-z0-9+.-]{1,20}://[^\s/:@]{1,64}:([^\s/@]{6,64})@", 1, 6),
 ]
-#: A value held by at most this many owners looks live.
+#: A value held by at most this many owners, and by at most this many repositories, looks live.
 MAX_OWNERS = 2
+MAX_REPOS = 50
 
 
 def spans(text: Column, kind: str, order: int, pattern: str, group: int, least: int) -> Column:
@@ -54,11 +55,11 @@ def _shown(a: Column) -> Column:
     return F.array_join(F.transform(a, lambda x: F.concat_ws(":", x["kind"], x["s"].cast("string"), x["e"].cast("string"))), ",")
 
 
-def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", repo_col: str | None = None, owner_col: str | None = "source", max_owners: int = MAX_OWNERS) -> DataFrame:
-    """One row per row of ``docs``: ``id, base`` (span array), ``added`` (live-looking span array), ``live_base`` and ``copied`` (numbers of candidates).
+def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", repo_col: str | None = None, owner_col: str | None = "source", max_owners: int = MAX_OWNERS, max_repos: int = MAX_REPOS) -> DataFrame:
+    """One row per row of ``docs``: ``id, base, live, added`` (span arrays) and ``copied``, the number of candidates of any kind that look copied.
 
-    ``live_base`` counts base spans whose value few owners hold, ``copied`` the candidates of any kind that many hold.
-    ``repo_col`` defaults to the row's id; owners that are null count as one owner. Null texts
+    ``base`` has all spans of the base kinds, ``live`` those of them whose value few owners and few repositories hold, ``added`` the live-looking spans of
+    the added kinds. ``repo_col`` defaults to the row's id; owners that are null count as one owner. Null texts
     are empty. Rows may repeat: each keeps its own spans, and equal owners count once. An empty table
     gives an empty result; other columns of ``docs`` are not read.
     """
@@ -74,15 +75,17 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", repo_c
     found = written(rows.select("id", "repo", "owner", F.monotonically_increasing_id().alias("row"), F.array_sort(base).alias("base"), F.array_sort(more).alias("more")), "secrets")
     each = found.select("row", "repo", "owner", F.explode(F.concat("base", "more")).alias("x"))
     held = ownership(each.select("repo", "owner", "x.h1", "x.h2"))
-    judged = each.select("row", "x", "x.h1", "x.h2").join(held.select("h1", "h2", (F.col("owners") <= max_owners).alias("few")), ["h1", "h2"])
+    few = (F.col("owners") <= max_owners) & (F.col("repos") <= max_repos)
+    judged = each.select("row", "x", "x.h1", "x.h2").join(held.select("h1", "h2", few.alias("few")), ["h1", "h2"])
     extra = F.col("x.o") >= len(BASE)
-    live = judged.groupBy("row").agg(
-        F.collect_list(F.when(F.col("few") & extra, F.col("x"))).alias("live"),
-        F.count_if(F.col("few") & ~extra).alias("live_base"),
+    by_row = judged.groupBy("row").agg(
+        F.collect_list(F.when(F.col("few") & extra, F.col("x"))).alias("added"),
+        F.collect_list(F.when(F.col("few") & ~extra, F.col("x"))).alias("live"),
         F.count_if(~F.col("few")).alias("copied"),
     )
-    none = F.lit(0).cast("long")
-    return found.join(live, "row", "left").select("id", "base", F.array_sort(F.coalesce("live", F.slice("more", 1, 0))).alias("added"), F.coalesce("live_base", none).alias("live_base"), F.coalesce("copied", none).alias("copied"))
+    none = F.slice("more", 1, 0)
+    out = found.join(by_row, "row", "left")
+    return out.select("id", "base", F.array_sort(F.coalesce("live", none)).alias("live"), F.array_sort(F.coalesce("added", none)).alias("added"), F.coalesce("copied", F.lit(0).cast("long")).alias("copied"))
 
 
 def ownership(candidates: DataFrame) -> DataFrame:
@@ -97,5 +100,12 @@ def query(spark, sf_dir: str) -> DataFrame:
     out = scan(docs)
     count = lambda kind: F.size(F.filter("base", lambda x: x["kind"] == kind)).cast("long").alias(f"n_{kind}")
     return out.select(
-        F.col("id").alias("doc_id"), count("assign"), count("access"), count("hex"), F.sha2(_shown(F.col("base")), 256).alias("base_sha256"), _shown(F.array_sort(F.concat("base", "added"))).alias("spans")
+        F.col("id").alias("doc_id"),
+        count("assign"),
+        count("access"),
+        count("hex"),
+        F.sha2(_shown(F.col("base")), 256).alias("base_sha256"),
+        _shown(F.array_sort(F.concat("base", "added"))).alias("spans"),
+        _shown(F.array_sort(F.concat("live", "added"))).alias("live_spans"),
+        F.col("copied").alias("n_copied"),
     )
