@@ -11,10 +11,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from paircorr.llm.common import SPACES, ascii_lower
+from paircorr.llm.common import SPACES, ascii_lower, written
 
 MIN_POINTS = 40
 MIN_DOCS = 5
+#: Repeated lines that may be broadcast (16 bytes and an id each); beyond, the join deals each of them to SALTS tasks.
+BROADCAST_LINES = 500_000
+SALTS = 16
 
 
 def _lines(text: Column) -> Column:
@@ -47,9 +50,16 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     does). Rows without an id neither count nor change. Rows that share an id are one document: each
     loses the document's dropped keys. An empty table gives an empty result; further columns pass through.
     """
+    repeated = written(repeated_lines(docs, id_col, text_col, min_points, min_docs).select("h1", "h2", "keeper"), "lines")
+    hashed, on = _hashed(docs, id_col, text_col, min_points), ["h1", "h2"]
+    if repeated.count() <= BROADCAST_LINES:
+        repeated = F.broadcast(repeated)
+    else:
+        # a line that most documents hold would meet in one task
+        repeated = repeated.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        hashed, on = hashed.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")), [*on, "salt"]
     lost = (
-        _hashed(docs, id_col, text_col, min_points)
-        .join(repeated_lines(docs, id_col, text_col, min_points, min_docs), ["h1", "h2"])
+        hashed.join(repeated, on)
         .where("id <> keeper")
         .groupBy("id")
         .agg(F.collect_set(F.struct("h1", "h2")).alias("_pc_lost"))
