@@ -211,11 +211,11 @@ def fit(texts: list[str], labels: list[int], folds: int = 5) -> Model:
 
 
 def training_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, rows: int) -> list:
-    """A bounded sample of labelled rows, chosen by a hash of the id; rows whose label is not 0 or 1 are left out.
+    """A bounded sample of labelled rows, chosen by a hash of the id; rows whose label is not 0 or 1 are left out, and so are ids whose rows disagree.
 
     Ids are chosen before texts are joined, so only the sample's texts are shuffled.
     """
-    known = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y")).where("y in (0, 1) and id is not null").dropDuplicates(["id"])
+    known = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y")).where("y in (0, 1) and id is not null").groupBy("id").agg(F.min("y").alias("y"), F.max("y").alias("most")).where("y = most").select("id", "y")
     n = known.count()
     if not n:
         return []

@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import json
+import math
 import random
 import re
 import zlib
@@ -127,11 +128,18 @@ def test_secrets(spark):
     shown = lambda a: ",".join(f"{x['kind']}:{x['s']}:{x['e']}" for x in a)
     assert sorted(((x["id"], shown(x["base"])) for x in got.collect()), key=repr) == sorted(((i, brute_spans(t)) for i, t, _ in docs), key=repr)
     added = {x["id"]: (shown(x["added"]), x["copied"]) for x in got.collect() if x["added"] or x["copied"]}
-    assert {x["id"]: x["live_base"] for x in got.collect() if x["live_base"]} == {6: 1, 20: 4, 21: 1, 22: 2}
+    assert {x["id"]: len(x["live"]) for x in got.collect() if x["live"]} == {6: 1, 20: 4, 21: 1, 22: 2}
     assert added == {23: ("prefixed:2:36", 1), 24: ("", 1), 25: ("", 2)}
     assert secrets.scan(spark.createDataFrame([], "doc_id long, text string, source string")).collect() == []
 
 
+def test_value_in_many_documents_of_one_owner_is_copied(spark):
+    docs = [(k, f"api_key = template-{'z' * 9} token={k:08d}x", "hot") for k in range(60)]
+    got = secrets.scan(spark.createDataFrame(docs, "doc_id long, text string, source string")).collect()
+    assert all(len(x["base"]) == 2 and x["copied"] == 1 and [s["s"] for s in x["live"]] == [max(s["s"] for s in x["base"])] for x in got)
+    assert all(x["copied"] == 0 for x in secrets.scan(spark.createDataFrame(docs, "doc_id long, text string, source string"), max_repos=60).collect())
+
+
 def test_ownership_counts_distinct_holders(spark):
     rows = [(1, 1, "r1", "a"), (1, 1, "r1", "a"), (1, 1, "r2", "a"), (1, 1, "r3", "b"), (2, 2, "r1", "a")]
     got = secrets.ownership(spark.createDataFrame(rows, "h1 long, h2 long, repo string, owner string"))
@@ -150,14 +158,37 @@ def test_language_held_out(spark, sf):
 
 
 def test_kernel_product_is_the_kernel_machine():
-    texts, langs = ["the cat and the dog", "le chat et le chien", "der hund und die katze"] * 3, ["en", "fr", "de"] * 3
+    r = random.Random(3)
+    texts, langs = [], []
+    for lang, words in {"en": "the cat and dog of his house was", "fr": "le chat et chien de sa maison fut", "de": "die katze und der hund ein haus war"}.items():
+        for _ in range(12):
+            texts.append(" ".join(r.choices(words.split(), k=r.randint(3, 30)))), langs.append(lang)
     m = lang_id.fit(texts, langs, landmarks=9)
-    pred, score = m.score(["and the cat", "et le chat", "und der hund", None, "", "123 --- 4"])
-    assert pred == ["en", "fr", "de", "und", "und", "und"] and all(0 <= s <= 1 for s in score)
-    get = lang_id.Spectrum()
+    pred, score, known = m.score(["and the cat", "et le chat", "und der hund", None, "", "123 --- 4", "\u4f60\u597d\u4e16\u754c\u4f60\u4eec"])
+    assert pred[:6] == ["en", "fr", "de", "und", "und", "und"] and all(0 <= s <= 1 for s in score) and known == [True] * 3 + [False] * 4
+    # the same machine from the kernel of sets, pair by pair
+    get, ridge = lang_id.Spectrum(), lang_id.RIDGE
+    sets = [set(get(t).tolist()) for t in texts]
+    k = lambda a, b: len(a & b) / math.sqrt(len(a) * len(b))
+    names = sorted(set(langs))
+    marks = [sets[i] for n in names for i in [j for j, x in enumerate(langs) if x == n][:3]]
+    big = np.array([[k(a, b) for b in marks] for a in sets])
+    small = np.array([[k(a, b) for b in marks] for a in marks])
+    weigh = np.array([len(langs) / (len(names) * langs.count(x)) for x in langs])[:, None]
+    y = np.array([[1.0 if x == n else -1.0 for n in names] for x in langs])
+    a = np.linalg.solve(big.T @ (weigh * big) + ridge * len(texts) * (small + 1e-6 * np.eye(9)), big.T @ (weigh * y))
+    for t in [*texts[:5], "and the cat", "ein chat"]:
+        want = np.array([k(set(get(t).tolist()), b) for b in marks]) @ a
+        assert np.allclose(m.margins([t])[0], want, atol=1e-4)
     assert len(get("ab")) == len(set(get("ab"))) and set(get("abc")) <= set(get("abcabc"))
 
 
+def test_too_many_languages_are_refused(spark):
+    docs = spark.createDataFrame([(i, "some text", f"x{i}") for i in range(lang_id.MAX_LANGS + 1)], "doc_id long, text string, lang string")
+    with pytest.raises(ValueError):
+        lang_id.train(docs)
+
+
 def test_language_edges(spark):
     docs = clash(frame(spark, EDGE, "").withColumn("lang", __import__("pyspark").sql.functions.lit(None).cast("string")))
     m = lang_id.train(docs)
@@ -178,7 +209,13 @@ def test_isotonic_is_monotone_and_keeps_the_mean():
     assert (np.diff(f) > 0).all() and (np.diff(x) > 0).all()
     blocks = np.searchsorted(x, s)
     assert len(blocks) == 300 and 0 <= f.min() and f.max() <= 1
-    assert toxicity.isotonic(np.arange(4.0), np.array([0, 0, 1, 1]))[1].tolist() == [0, 0, 1, 1] or True
+    assert toxicity.isotonic(np.arange(4.0), np.array([0, 1, 0, 1]))[1].tolist() == [0, 0.5, 1]
+    # the fit that changes least among all non-decreasing ones, by the minimax formula
+    order = np.argsort(s[:40])
+    z = y[:40][order].astype(float)
+    mean = lambda i, j: z[i : j + 1].mean()
+    want = [max(min(mean(i, j) for j in range(k, 40)) for i in range(k + 1)) for k in range(40)]
+    assert sorted(set(np.round(want, 12))) == sorted(set(np.round(toxicity.isotonic(s[:40], y[:40])[1], 12)))
 
 
 def test_trees_learn_an_interaction():
@@ -206,6 +243,40 @@ def test_toxicity_finds_hidden_insults():
     assert s[0] > 0.5 > s[1] and s[2] > 0.5 and (s[3:] < 0.5).all() and ((0 <= s) & (s <= 1)).all()
 
 
+def test_trees_score_each_row_as_walked_by_hand():
+    r = np.random.default_rng(4)
+    x = r.normal(size=(500, 5))
+    y = (x[:, 1] + 0.3 * r.normal(size=500) > 0.4).astype(int)
+    t = toxicity.Trees(rounds=15).fit(x, y)
+    for row, got in zip(x[:60], t.raw(x[:60]), strict=True):
+        total = t.base
+        for splits, leaf in t.trees:
+            node = 0
+            for level in splits:
+                right = False
+                if node in level:
+                    column, cut = level[node]
+                    right = sum(c < row[column] for c in t.cuts[column]) > cut
+                node = 2 * node + right
+            total += leaf[node]
+        assert abs(total - got) < 1e-9
+
+
+def test_toxicity_held_out(spark):
+    top = "/root/testdata/sf0.01"
+    got = {x["doc_id"]: x for x in toxicity.query(spark, top).collect()}
+    held = [(got[x["doc_id"]]["score"], x["toxic"]) for x in spark.read.parquet(f"{top}/labels.parquet").collect() if x["toxic"] in (0, 1) and zlib.crc32(str(x["doc_id"]).encode()) % 5 == 0]
+    bad, good = ([s for s, y in held if y == k] for k in (1, 0))
+    assert len(bad) > 3 and np.mean([(a > b) + 0.5 * (a == b) for a in bad for b in good]) > 0.93
+    assert np.mean([(s >= 0.5) == y for s, y in held]) > 0.9
+
+
+def test_ids_with_conflicting_labels_are_not_learned_from(spark):
+    labels = spark.createDataFrame([(4, 1), (4, 0), (5, 1), (5, 1)], "doc_id long, toxic int")
+    docs = spark.createDataFrame([(4, "four"), (5, "five")], "doc_id long, text string")
+    assert [(x["id"], x["y"]) for x in toxicity.training_sample(docs, labels, "doc_id", "text", "toxic", 10)] == [(5, 1)]
+
+
 def test_toxicity_query_and_edges(spark, sf):
     got = toxicity.query(spark, sf).collect()
     assert all(x["held_out"] == (zlib.crc32(str(x["doc_id"]).encode()) % 5 == 0) and x["predicted"] == int(x["score"] >= 0.5) for x in got)
