@@ -12,19 +12,26 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors see: spark.checkpoint.dir, or a local one where that is unset (tests)."""
+    """The folder all executors see: spark.checkpoint.dir. A session on one machine (tests) may leave it unset; a cluster may not."""
     told = spark.conf.get("spark.checkpoint.dir", None)
-    return told.rstrip("/") if told else f"file://{tempfile.gettempdir()}/paircorr-shared"
+    if told:
+        return told.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return f"file://{tempfile.gettempdir()}/paircorr-shared"
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, name: str = "t") -> DataFrame:
-    """Write ``df`` as a table in the shared folder and read it back: lineage ends in durable files."""
+def written(df: DataFrame, name: str = "t", compression: str = "snappy") -> DataFrame:
+    """Write ``df`` as a table in the shared folder and read it back: lineage ends in durable files.
+
+    ``zstd`` makes smaller files; each of its streams takes memory outside the heap.
+    """
     path = fresh_path(df.sparkSession, name)
-    df.write.option("compression", "zstd").parquet(path)
+    df.write.option("compression", compression).parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._paircorr_table = path
     return out
