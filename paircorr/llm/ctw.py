@@ -184,7 +184,7 @@ def tree(level: DataFrame, cut: int, depth: int) -> list[DataFrame]:
     """
     out = []
     for d in range(cut, -1, -1):
-        at = level if d == cut else written(level.groupBy("ctx", "node").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"), F.sum("below").alias("below")), "ctw-level")
+        at = level if d == cut else written(level.groupBy("ctx", "node").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"), F.sum("below").alias("below")), "ctw-level", "zstd")
         a, b = F.col("n0").cast("double"), F.col("n1").cast("double")
         at = at.withColumn("kt", F.when(a + b == 0, 0.0).otherwise(_log_gamma(a + 0.5) + _log_gamma(b + 0.5) - _log_gamma(a + b + 1) - F.log(F.lit(np.pi))))
         if d == depth:
@@ -297,7 +297,7 @@ def gram_values(counts: DataFrame, depth: int = DEPTH) -> DataFrame:
 
     c = F.shiftright("key", 8).bitwiseAND(F.lit((1 << (8 * cut)) - 1)).alias("c")
     dealt = counts.select(c, "key", "n")
-    level = written(dealt.repartition("c").sortWithinPartitions("c").mapInArrow(lambda x: _by_context(x, fold), "ctx bigint, node int, n0 bigint, n1 bigint, below double"), "ctw-level")
+    level = written(dealt.repartition("c").sortWithinPartitions("c").mapInArrow(lambda x: _by_context(x, fold), "ctx bigint, node int, n0 bigint, n1 bigint, below double"), "ctw-level", "zstd")
     top = mixed(tree(level, cut, depth)).select(F.col("ctx").alias("c"), F.shiftleft("ctx", 8).bitwiseOR(F.col("node").cast("bigint")).alias("key"), F.lit(0).cast("bigint").alias("n"), "p", "told", "rest")
     none = F.lit(None).cast("double")
     both = dealt.select("*", none.alias("p"), none.alias("told"), none.alias("rest")).unionByName(top)
@@ -444,11 +444,11 @@ def score_texts(docs: DataFrame, train: Column, id_col: str = "doc_id", text_col
     """
     ship(docs.sparkSession)
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.coalesce(train, F.lit(False)).alias("train"), F.col(text_col).alias("text"))
-    held = written(_batched(rows), "ctw-texts")
+    held = written(_batched(rows), "ctw-texts", "zstd")
     sizes = held.agg(F.sum(F.octet_length("text")).alias("size"), F.count(F.when(F.col("train"), 1)).alias("ends")).first()
     ends, parts = int(sizes["ends"]), _parts(int(sizes["size"] or 0))
-    asked = written(_asked(held, depth, parts), "ctw-asked")
-    counted = written(_unpacked(asked).groupBy("kind", "key").agg(F.sum("n").alias("n")), "ctw-counts")
+    asked = written(_asked(held, depth, parts), "ctw-asked", "zstd")
+    counted = written(_unpacked(asked).groupBy("kind", "key").agg(F.sum("n").alias("n")), "ctw-counts", "zstd")
     words = counted.where("kind = 1").select("key", "n")
     got = words.agg(F.sum("n").alias("n"), F.count(F.when(F.col("n") > 0, 1)).alias("v")).first()
     n_train, v = int(got["n"] or 0) + ends, int(got["v"]) + (1 if ends else 0)
