@@ -7,7 +7,7 @@ With ``t = p/q`` and integer counts, "more than ceil(t * total)" is ``(f - 1) *
 from __future__ import annotations
 
 import warnings
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from fractions import Fraction
 
 from pyspark.sql import Column, DataFrame
@@ -51,6 +51,9 @@ class Thresholds:
     min_hits: int = 0
     x_groups: DataFrame | None = field(default=None, compare=False)
     y_groups: DataFrame | None = field(default=None, compare=False)
+    #: Counters of a summary of each side, where they do not follow from the error rates.
+    own_m: int | None = None
+    own_n: int | None = None
 
     def __post_init__(self):
         if self.comparator not in ("strict", "inclusive"):
@@ -86,16 +89,16 @@ class Thresholds:
     @property
     def m(self) -> int:
         """Counters of an x-side summary."""
-        return size_for(self.error_x)
+        return self.own_m or size_for(self.error_x)
 
     @property
     def n(self) -> int:
         """Counters of a y-side summary."""
-        return size_for(self.error_y)
+        return self.own_n or size_for(self.error_y)
 
     def by_group(self, x_groups: DataFrame | None = None, y_groups: DataFrame | None = None) -> Thresholds:
         """Own thresholds per key: tables ``(key, p, q)``; keys that are not listed keep the general threshold."""
-        return Thresholds(self.phi, self.psi, self.phi_r, self.eps, self.eta, self.comparator, self.min_hits, x_groups, y_groups)
+        return replace(self, x_groups=x_groups, y_groups=y_groups)
 
 
 def size_for(error: Fraction | str) -> int:

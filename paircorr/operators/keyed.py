@@ -11,7 +11,7 @@ from pyspark.sql.types import StructType
 
 from paircorr.functions.storage import ship
 
-#: Rows that are gathered before a batch goes out.
+#: Rows, with what their lists hold, that are gathered before a batch goes out.
 FLUSH = 20_000
 
 
@@ -25,7 +25,7 @@ def folded(rows: DataFrame, keys: list[str], order: list[str], schema: str, star
     """Fold ``rows`` per ``keys`` in ``order``: memory is one state and one batch, not a group.
 
     ``start(key)`` makes a state, ``feed(state, columns, emit)`` takes a run of rows of one key as lists by column name, ``finish(state, key,
-    emit)`` ends it; ``emit`` takes a tuple per output row. Rows are dealt out by key and sorted within each task (a sort that spills).
+    emit)`` ends it and may return how many list values it gave; ``emit`` takes a tuple per output row. Rows are dealt out by key and sorted within each task (a sort that spills).
     """
     ship(rows.sparkSession)
     names = rows.columns
@@ -36,7 +36,7 @@ def folded(rows: DataFrame, keys: list[str], order: list[str], schema: str, star
         return pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(cols, out_schema, strict=True)], schema=out_schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, state, held = None, None, []
+        now, state, held, nested = None, None, [], 0
         for b in batches:
             cols = {c: _plain(b.column(i)) for i, c in enumerate(names)}
             k = list(zip(*(cols[c] for c in keys), strict=True))
@@ -46,12 +46,12 @@ def folded(rows: DataFrame, keys: list[str], order: list[str], schema: str, star
                     continue
                 if k[lo] != now:
                     if now is not None:
-                        finish(state, now, held.append)
+                        nested += finish(state, now, held.append) or 0
                     now, state = k[lo], start(k[lo])
                 feed(state, cols if hi - lo == len(k) else {c: v[lo:hi] for c, v in cols.items()}, held.append)
-                if len(held) >= FLUSH:
+                if len(held) + nested >= FLUSH:
                     yield batch(held)
-                    held = []
+                    held, nested = [], 0
         if now is not None:
             finish(state, now, held.append)
         yield batch(held)

@@ -6,13 +6,14 @@ A hot key can be cut into lanes by its item; an item lives in one lane, so lanes
 
 from __future__ import annotations
 
+from dataclasses import replace
 from fractions import Fraction
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from paircorr.functions.summary import SCHEMES, SpaceSaving, merge
-from paircorr.functions.thresholds import passes
+from paircorr.functions.thresholds import Thresholds, passes
 from paircorr.operators.keyed import folded
 
 
@@ -24,6 +25,15 @@ def kinds_of(df: DataFrame) -> dict[str, str]:
     return {f.name: f.dataType.simpleString() for f in df.schema.fields}
 
 
+def ample(s: DataFrame, t: Thresholds) -> Thresholds:
+    """``t`` with so many counters a key that no summary of the stream evicts: no key has more partners than entries.
+
+    Counters are made as items come, so only those in use take memory.
+    """
+    most = {k: s.groupBy(k).agg(F.count("*").alias("n")).agg(F.max("n").alias("n")).first()["n"] or 0 for k in ("x", "y")}
+    return replace(t, own_m=max(t.m, most["x"]), own_n=max(t.n, most["y"]))
+
+
 def build(s: DataFrame, key: str, item: str, m: int | list[int], scheme: str = "space_saving", weighted: bool = False, lanes: int = 1, by: list[str] | None = None) -> DataFrame:
     """``[by,] [g,] key, lane, total, counters`` per key and lane; entries are fed in ``seq`` order if the stream has one, else in order of the item.
 
@@ -55,9 +65,13 @@ def build(s: DataFrame, key: str, item: str, m: int | list[int], scheme: str = "
                 for i in cols["item"]:
                     add(i)
 
-    def finish(state: list, k: tuple, emit) -> None:
+    def finish(state: list, k: tuple, emit) -> int:
+        held = 0
         for g, one in enumerate(state):
-            emit((*k[: len(by)], *([g] if grid else []), k[-2], k[-1], one.total, [{"item": i, "cnt": c, "err": e} for i, c, e in one.counters()]))
+            counters = [{"item": i, "cnt": c, "err": e} for i, c, e in one.counters()]
+            emit((*k[: len(by)], *([g] if grid else []), k[-2], k[-1], one.total, counters))
+            held += len(counters)
+        return held
 
     schema = ", ".join([*(f"{b} {kinds[b]}" for b in by), *(["g int"] if grid else []), f"key {kinds['key']}", "lane int", "total bigint", f"counters array<struct<item:{kinds['item']},cnt:bigint,err:bigint>>"])
     return folded(rows, keys, ["seq" if ordered else "item"], schema, start, feed, finish)

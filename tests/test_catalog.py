@@ -15,6 +15,25 @@ def test_query(spark, duck, sf, name):
     assert rows(got) == rows(want)
 
 
+@pytest.fixture(scope="session")
+def many_partners(tmp_path_factory):
+    """Line items of one publisher: 1,200 addresses with a visit each, and 300 hits of one machine."""
+    import duckdb
+
+    d, c = tmp_path_factory.mktemp("many-partners"), duckdb.connect()
+    c.sql(
+        f"""copy (select 250 * i + case when i <= 1200 then 200 else 5 end as l_orderkey, 6 * i as l_partkey, 5::bigint as l_suppkey, 1::int as l_linenumber, 1.0::double as l_extendedprice,
+         timestamp '1995-01-02' + interval 1 day * (i % 90) as l_shipdate from range(1, 1501) r(i)) to '{d}/lineitem.parquet'"""
+    )
+    c.sql(f"create view lineitem as select * from '{d}/lineitem.parquet'")
+    return str(d), c
+
+
+def test_two_pass_summary_verify_wide_never_evicts(spark, many_partners):
+    d, duck = many_partners
+    assert rows(run(spark, d, "two_pass_summary_verify_wide")) == rows(duck.sql(catalog.ORACLES["two_pass_summary_verify_wide"]).df())
+
+
 def found(frame):
     return set(zip(frame["x"], frame["y"], strict=True))
 
