@@ -34,6 +34,11 @@ def test_two_pass_summary_verify_wide_never_evicts(spark, many_partners):
     assert rows(run(spark, d, "two_pass_summary_verify_wide")) == rows(duck.sql(catalog.ORACLES["two_pass_summary_verify_wide"]).df())
 
 
+def test_space_by_method_wide_counts_every_pair(spark, many_partners):
+    d, duck = many_partners
+    assert rows(run(spark, d, "space_by_method_wide")) == rows(duck.sql(catalog.ORACLES["space_by_method_wide"]).df())
+
+
 def found(frame):
     return set(zip(frame["x"], frame["y"], strict=True))
 
