@@ -470,11 +470,14 @@ for _vary, _sql in (("phi", _sweep_sql("g.k * fx", "fy")), ("psi", _sweep_sql("f
 
     query(f"vary_{_vary}_two_pass", _sql)(_two)
 
-for _name, _load in (("doc_lines", streams.doc_lines), ("doc_words", streams.doc_words), ("nations", streams.nation_supplier)):
+def _nations(spark, d) -> DataFrame:
+    return streams.with_seq(streams.nation_supplier(spark, d), ["x", "y"]).select("x", "y", "seq")
+
+
+for _name, _load in (("doc_lines", lambda spark, d: streams.doc_arrivals(spark, d, "\n")), ("doc_words", lambda spark, d: streams.doc_arrivals(spark, d, " ")), ("nations", _nations)):
 
     def _other(spark, d, load=_load) -> DataFrame:
-        s = load(spark, d)
-        return workloads.sweep(streams.with_seq(s, [c for c in ("x", "y") if c in s.columns]).select("x", "y", "seq"), "phi")
+        return workloads.sweep(load(spark, d), "phi")
 
     query(f"vary_phi_{_name}")(_other)
 

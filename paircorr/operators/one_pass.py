@@ -13,7 +13,7 @@ from __future__ import annotations
 
 from collections import Counter, defaultdict
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from paircorr.functions.storage import written
@@ -234,8 +234,21 @@ def run(
     return x_table, y_side, out
 
 
+def monitored_since(moves: DataFrame, keys: list[str]) -> DataFrame:
+    """``keys, since``: what is on at the end of the transitions ``(keys, seq, kind)``, and the entry that last turned it on while no x held it."""
+    step = F.when(F.col("kind") == ON, 1).otherwise(-1)
+    left = moves.groupBy(*keys).agg(F.sum(step).alias("left")).where("left > 0").select(*keys)
+    order = Window.partitionBy(*keys).orderBy("seq", "kind").rowsBetween(Window.unboundedPreceding, 0)
+    run = moves.join(left, keys, "left_semi").withColumn("on", F.sum(step).over(order))
+    return run.where((F.col("kind") == ON) & (F.col("on") == 1)).groupBy(*keys).agg(F.max("seq").alias("since"))
+
+
 def run_grid(s: DataFrame, grid: list[Thresholds], by: list[str] | None = None) -> tuple[DataFrame, DataFrame]:
-    """``(x_table, y_table)`` with ``[by,] g``: the method replayed at several settings, each with its own numbers of counters."""
+    """``(x_table, y_table)`` with ``[by,] g``: the method replayed at several settings, each with its own numbers of counters.
+
+    What a y holds at the end began when it was last turned on: hits before that, and all of a y that is not on at the end, leave nothing
+    and are not sent on. ``x_table`` can be given to ``discard`` when no frame will read it again.
+    """
     by = by or []
     # settings that differ on the y side alone share their x side
     own = {}
@@ -246,7 +259,8 @@ def run_grid(s: DataFrame, grid: list[Thresholds], by: list[str] | None = None)
     of = F.array(*(F.array(*(F.lit(g) for g, p in enumerate(place) if p == i)) for i in range(len(own))))
     each = first.withColumn("g", F.explode(F.element_at(of, F.col("g") + 1)))
     x_table = each.where(F.col("kind") == FINAL).select(*by, "g", "x", "y", "cnt", "err", "total")
-    moves = each.where(F.col("kind").isin(OFF, ON)).select(*by, "g", "y", "seq", "kind", "x")
-    ever = written(moves.where(F.col("kind") == ON).select(*by, "g", "y").distinct(), "ever-on")
-    hits = s.select(*by, "y", "seq", F.lit(HIT).alias("kind"), "x").join(ever, [*by, "y"]).select(*by, "g", "y", "seq", "kind", "x")
-    return x_table, stage_y(moves.unionByName(hits), [t.n for t in grid], by=[*by, "g"])
+    x_table._paircorr_table = first._paircorr_table
+    moves = each.where(F.col("kind").isin(OFF, ON)).select(*by, "g", "y", "seq", "kind")
+    since = written(monitored_since(moves, [*by, "g", "y"]), "monitored")
+    hits = s.select(*by, "y", "seq", F.lit(HIT).alias("kind"), "x").join(since, [*by, "y"]).where("seq >= since").select(*by, "g", "y", "seq", "kind", "x")
+    return x_table, stage_y(hits, [t.n for t in grid], always=True, by=[*by, "g"])

@@ -105,6 +105,7 @@ def run_grid(s: DataFrame, grid: list[Thresholds], by: list[str] | None = None)
     """``(candidates, x_side, y_side)`` with ``[by,] g``: both passes by summaries at several settings, each with its own numbers of counters.
 
     ``x_side`` and ``y_side`` are the summaries of the two passes, from which space is counted; ``candidates`` are the pairs ``(x, y, cnt, fx)`` of the first.
+    Both sides can be given to ``discard`` when no frame will read them again.
     """
     by = by or []
     sizes = sorted({t.m for t in grid})
@@ -112,6 +113,7 @@ def run_grid(s: DataFrame, grid: list[Thresholds], by: list[str] | None = None)
     # settings of the same size share a summary
     of = F.array(*(F.array(*(F.lit(g) for g, t in enumerate(grid) if t.m == z)) for z in sizes))
     x_side = built.withColumn("g", F.explode(F.element_at(of, F.col("g") + 1)))
+    x_side._paircorr_table = built._paircorr_table
     got = summaries.frequent(x_side, [t.x for t in grid], grid[0].comparator, [*by, "g"])
     candidates = written(got.select(*by, "g", F.col("key").alias("x"), F.col("item").alias("y"), "cnt", F.col("total").alias("fx")), "candidates")
     group = written(candidates.select(*by, "g", "y").distinct(), "group")

@@ -6,7 +6,7 @@ costs a sort, and just the one-pass method and slices need it.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from paircorr.functions.storage import written
@@ -81,6 +81,21 @@ def doc_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pair_stream(rows, "doc_id", "t").where(F.length(F.trim("y")) > 0)
 
 
+def short_key(y: Column) -> Column:
+    """A text as at most 16 bytes, for work that only tells texts apart: short ones stay, longer ones become 128 bits of their SHA-256."""
+    return F.when(F.octet_length(y) < 16, y.cast("binary")).otherwise(F.unhex(F.substring(F.sha2(y, 256), 1, 32)))
+
+
+def doc_arrivals(spark: SparkSession, sf_dir: str, separator: str) -> DataFrame:
+    """``x, y, seq``: the pieces of documents by document and then by text, each piece under its short key.
+
+    The place of a piece is found within its row, so that texts are neither dealt out nor written.
+    """
+    cut = F.array_sort(F.filter(F.split("text", separator), lambda t: F.length(F.trim(t)) > 0))
+    rows = load(spark, sf_dir, "documents").select("doc_id", F.posexplode(cut).alias("place", "t")).select("doc_id", "place", short_key(F.col("t")).alias("k"))
+    return with_seq(pair_stream(rows, "doc_id", "k", "place"), ["x", "place", "y"]).select("x", "y", "seq")
+
+
 def host_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     host = F.split(F.split("url", "//").getItem(1), "/").getItem(0)
     rows = load(spark, sf_dir, "pages").select(host.alias("host"), F.explode(F.split("html", " ")).alias("t"))
