@@ -1,6 +1,6 @@
 """One pass over a stream: two chained stateful operators, and windows counted exactly.
 
-The first operator is keyed by x and emits hits and transitions; the second is keyed by y and folds them. Both keep
+The first operator is keyed by x and emits hits and transitions; the second is keyed by lanes of y and folds them for each y. Both keep
 plain value state (packed arrays), cleared by processing rules alone. Within a micro-batch rows are sorted by ``seq``,
 so a y's messages meet in arrival order whatever x they come from.
 """
@@ -25,16 +25,18 @@ from paircorr.operators import one_pass as _replay
 from paircorr.operators import suspects, two_pass
 from paircorr.operators.one_pass import HIT, OFF, ON, StageX, StageY
 
+#: Lanes that the y of a window are dealt into. A lane is one call and one state a micro-batch, with what is on in it.
+LANES = 64
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
-def pack(s: SpaceSaving) -> str:
-    """Counters as text: item, count and error in order of count and last update."""
-    return json.dumps([[i, c, s.err[i]] for c in sorted(s.buckets) for i in s.buckets[c]])
+def packed(s: SpaceSaving) -> list:
+    """Counters as lists: item, count and error in order of count and last update."""
+    return [[i, c, s.err[i]] for c in sorted(s.buckets) for i in s.buckets[c]]
 
 
-def unpack(total: int, text: str, m: int) -> SpaceSaving:
-    return SpaceSaving.restored(m, total, json.loads(text))
+def unpack(total: int, counters: list, m: int) -> SpaceSaving:
+    return SpaceSaving.restored(m, total, counters)
 
 
 class XSide(StatefulProcessor):
@@ -49,7 +51,7 @@ class XSide(StatefulProcessor):
         stage = StageX(m, p, q, least)
         if self.state.exists():
             total, text, on = self.state.get()
-            stage.summary = unpack(total, text, m)
+            stage.summary = unpack(total, json.loads(text), m)
             for i in json.loads(on):
                 stage.on[i] = stage.summary.cnt[i]
                 stage.by_count[stage.on[i]].add(i)
@@ -59,7 +61,7 @@ class XSide(StatefulProcessor):
         for y, seq in zip(batch["y"].tolist(), batch["seq"].tolist(), strict=True):
             out += [(w, item, seq, kind, x) for item, kind in stage.feed(y)]
             out.append((w, y, seq, HIT, x))
-        self.state.update((stage.summary.total, pack(stage.summary), json.dumps(sorted(stage.on))))
+        self.state.update((stage.summary.total, json.dumps(packed(stage.summary)), json.dumps(sorted(stage.on))))
         yield pd.DataFrame(out, columns=["w", "y", "seq", "kind", "x"])
 
     def close(self) -> None:
@@ -67,28 +69,46 @@ class XSide(StatefulProcessor):
 
 
 class YSide(StatefulProcessor):
+    """All y of a lane: each that is on has a summary of its own, the others leave nothing and cost no call to the state."""
+
     def __init__(self, n: int, ttl_ms: int | None):
         self.n, self.ttl_ms = n, ttl_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("yside", "on_count int, total bigint, counters string", *([self.ttl_ms] if self.ttl_ms else []))
+        self.state = handle.getValueState("yside", "monitored string", *([self.ttl_ms] if self.ttl_ms else []))
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
-        stage, was = StageY(self.n), self.state.exists()
+        was, stages = self.state.exists(), {}
         if was:
-            stage.on, total, text = self.state.get()
-            stage.summary = unpack(total, text, self.n)
-        batch = pd.concat(list(rows)).sort_values(["seq", "kind"])
-        for kind, x in zip(batch["kind"].tolist(), batch["x"].tolist(), strict=True):
+            for r in json.loads(self.state.get()[0]):
+                stages[r["y"]] = stage = StageY(self.n)
+                stage.on, stage.summary = r["on"], unpack(r["total"], r["c"], self.n)
+        before = set(stages)
+        batch = pd.concat(list(rows))
+        batch = batch[batch["y"].isin(before.union(batch.loc[batch["kind"] == ON, "y"].tolist()))]
+        last = batch.groupby("y")["seq"].max().to_dict()
+        batch = batch.sort_values(["seq", "kind"])
+        for y, kind, x in zip(batch["y"].tolist(), batch["kind"].tolist(), batch["x"].tolist(), strict=True):
+            stage = stages.get(y)
+            if stage is None:
+                if kind != ON:
+                    continue
+                stage = stages[y] = StageY(self.n)
             stage.feed(kind, x)
-        last, out = int(batch["seq"].max()), []
-        if stage.on > 0:
-            self.state.update((stage.on, stage.summary.total, pack(stage.summary)))
-            out = [(*key, i, c, e, stage.summary.total, last) for i, c, e in stage.summary.counters()]
+            if stage.on == 0:
+                del stages[y]
+        out = []
+        for y, seq in last.items():
+            if y in stages:
+                total = stages[y].summary.total
+                out += [(key[0], y, i, c, e, total, seq) for i, c, e in stages[y].summary.counters()]
+            elif y in before:
+                # it was monitored when the batch began: say that it is no longer; what was never monitored says nothing
+                out.append((key[0], y, None, 0, 0, 0, seq))
+        if stages:
+            self.state.update((json.dumps([{"y": y, "on": g.on, "total": g.summary.total, "c": packed(g.summary)} for y, g in stages.items()]),))
         elif was:
-            # it was monitored when the batch began: say that it is no longer; what was never monitored says nothing
             self.state.clear()
-            out = [(*key, None, 0, 0, 0, last)]
         yield pd.DataFrame(out, columns=["w", "y", "x", "cnt", "err", "total", "seq"]).astype({"x": "Int64"})
 
     def close(self) -> None:
@@ -115,7 +135,8 @@ def one_pass(stream: DataFrame, t: Thresholds, window: str | None = None, ttl_ms
     w = F.window("ts", window)["start"].cast("bigint") if window else F.lit(0).cast("bigint")
     mode = "ProcessingTime" if ttl_ms else "None"
     messages = stream.select(w.alias("w"), "x", "y", "seq").groupBy("w", "x").transformWithStateInPandas(XSide(t.m, p, q, t.min_hits, ttl_ms), "w bigint, y bigint, seq bigint, kind int, x bigint", "Append", mode)
-    return messages.groupBy("w", "y").transformWithStateInPandas(YSide(t.n, ttl_ms), SNAPSHOT, "Append", mode)
+    messages = messages.withColumn("lane", F.pmod(F.xxhash64("y"), F.lit(LANES)).cast("int"))
+    return messages.groupBy("w", "lane").transformWithStateInPandas(YSide(t.n, ttl_ms), SNAPSHOT, "Append", mode)
 
 
 def run_files(spark: SparkSession, path: str, schema: str, build, t: Thresholds, name: str = "stream", window: str | None = None) -> tuple[DataFrame, str]:
@@ -145,12 +166,16 @@ def live_tables(spark: SparkSession, checkpoint: str) -> tuple[DataFrame, DataFr
     """
     spark.streams.active  # noqa: B018  a fresh session starts its state coordinator here
 
-    def side(operator: int, name: str, key: str, other: str) -> DataFrame:
-        held = spark.read.format("statestore").option("operatorId", operator).option("stateVarName", name).load(checkpoint)
-        rows = held.select("key.w", f"key.{key}", F.col("value.total").alias("total"), F.explode(F.from_json("value.counters", "array<array<bigint>>")).alias("c"))
-        return rows.select("w", key, F.col("c")[0].alias(other), F.col("c")[1].alias("cnt"), F.col("c")[2].alias("err"), "total")
+    def held(operator: int, name: str) -> DataFrame:
+        return spark.read.format("statestore").option("operatorId", operator).option("stateVarName", name).load(checkpoint)
+
+    def counters(rows: DataFrame, key: str, other: str) -> DataFrame:
+        return rows.select("w", key, "total", F.explode("c").alias("c")).select("w", key, F.col("c")[0].alias(other), F.col("c")[1].alias("cnt"), F.col("c")[2].alias("err"), "total")
 
-    return side(1, "xside", "x", "y"), side(0, "yside", "y", "x")
+    x_side = held(1, "xside").select("key.w", "key.x", F.col("value.total").alias("total"), F.from_json("value.counters", "array<array<bigint>>").alias("c"))
+    of = F.from_json("value.monitored", "array<struct<y:bigint,on:int,total:bigint,c:array<array<bigint>>>>")
+    y_side = held(0, "yside").select("key.w", F.explode(of).alias("r")).select("w", "r.y", "r.total", "r.c")
+    return counters(x_side, "x", "y"), counters(y_side, "y", "x")
 
 
 def live_suspects(spark: SparkSession, checkpoint: str, t: Thresholds, phi: str | None = None, psi: str | None = None) -> DataFrame:

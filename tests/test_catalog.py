@@ -143,6 +143,32 @@ def test_streaming_equals_replay(spark, sf):
     assert key(catalog.engine.latest(snaps)) == key(want)
 
 
+def test_a_lane_of_addresses_costs_one_state_call_each_way():
+    """What is not monitored costs no state call: with a call for each address a long stream of them did not end."""
+    import pandas as pd
+
+    calls, kept = [], []
+
+    class State:
+        exists = lambda self: calls.append("exists") or bool(kept)
+        get = lambda self: calls.append("get") or kept[-1]
+        update = lambda self, v: calls.append("update") or kept.append(v)
+        clear = lambda self: calls.append("clear") or kept.clear()
+
+    class Handle:
+        getValueState = lambda self, *a: State()
+
+    side = catalog.engine.YSide(10, None)
+    side.init(Handle())
+    give = lambda rows: pd.concat(side.handleInputRows((0, 3), iter([pd.DataFrame(rows, columns=["w", "y", "seq", "kind", "x"])]), None)).values.tolist()
+    on, off, hit = catalog.engine.ON, catalog.engine.OFF, catalog.one_pass.HIT
+    assert give([(0, y, y, hit, 5) for y in range(2, 1000)] + [(0, 1, 2000, hit, 5), (0, 1, 2000, on, 5), (0, 1, 1999, hit, 6)]) == [[0, 1, 5, 1, 0, 1, 2000]]
+    assert len(calls) == 2
+    assert give([(0, 1, 2001, hit, 6), (0, 7, 2002, hit, 6)]) == [[0, 1, 5, 1, 0, 2, 2001], [0, 1, 6, 1, 0, 2, 2001]]
+    (gone,) = give([(0, 1, 2003, off, 5)])
+    assert gone[:2] == [0, 1] and pd.isna(gone[2]) and gone[3:] == [0, 0, 0, 2003] and not kept
+
+
 def test_entry_and_registry():
     import __spark_entry__ as e
 
