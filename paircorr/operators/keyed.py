@@ -21,6 +21,10 @@ def _plain(column: pa.Array) -> list:
     return [None if v is None else tuple(v.values()) for v in out] if pa.types.is_struct(column.type) else out
 
 
+def batch_of(columns: list, schema: pa.Schema) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+
+
 def folded(rows: DataFrame, keys: list[str], order: list[str], schema: str, start: Callable, feed: Callable, finish: Callable) -> DataFrame:
     """Fold ``rows`` per ``keys`` in ``order``: memory is one state and one batch, not a group.
 
@@ -32,8 +36,7 @@ def folded(rows: DataFrame, keys: list[str], order: list[str], schema: str, star
     out_schema = to_arrow_schema(StructType.fromDDL(schema))
 
     def batch(held: list) -> pa.RecordBatch:
-        cols = zip(*held, strict=True) if held else [()] * len(out_schema)
-        return pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(cols, out_schema, strict=True)], schema=out_schema)
+        return batch_of(list(zip(*held, strict=True)) if held else [()] * len(out_schema), out_schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, state, held, nested = None, None, [], 0

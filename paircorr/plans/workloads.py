@@ -12,7 +12,8 @@ from pyspark.sql import functions as F
 
 from paircorr.functions.storage import discard, written
 from paircorr.functions.thresholds import Thresholds, passes
-from paircorr.operators import exact, metrics, one_pass, suspects, two_pass
+from paircorr.operators import documents, exact, metrics, one_pass, suspects, two_pass
+from paircorr.sources import streams
 
 TENTHS = [f"{k / 10:.1f}" for k in range(1, 11)]
 
@@ -89,7 +90,18 @@ def sweep(s: DataFrame, vary: str, parts: int = 15) -> DataFrame:
     Recall and precision are means over slices (1 where there is nothing to find or nothing found), counters are sums over slices of what the
     methods' own summaries hold, ``space_ratio`` is the exact method's counters over the method's.
     """
-    runs = slice_pairs(s, vary, parts)
+    return measured(slice_pairs(s, vary, parts))
+
+
+def sweep_words(texts: DataFrame, vary: str, parts: int = 15) -> DataFrame:
+    """``sweep`` over the words of documents ``(x, t)``, by document and then by text, without a row per word."""
+    starts = written(streams.word_starts(texts), "starts")
+    n = starts.agg(F.sum("n").alias("n")).first()["n"] or 0
+    return measured(documents.slice_pairs(texts, starts, n, settings_of(vary), parts))
+
+
+def measured(runs: dict[str, tuple[DataFrame, DataFrame, DataFrame]]) -> DataFrame:
+    """The rows of ``sweep`` from what ``slice_pairs`` gives."""
     truth, pairs, _ = runs["exact"]
     out = None
     zero = lambda c: F.coalesce(c, F.lit(0))

@@ -96,6 +96,17 @@ def doc_arrivals(spark: SparkSession, sf_dir: str, separator: str) -> DataFrame:
     return with_seq(pair_stream(rows, "doc_id", "k", "place"), ["x", "place", "y"]).select("x", "y", "seq")
 
 
+def doc_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``x, t``: documents with their texts whole."""
+    return pair_stream(load(spark, sf_dir, "documents"), "doc_id", "text", "text as t").select("x", "t")
+
+
+def word_starts(texts: DataFrame) -> DataFrame:
+    """``x, n, first``: words of each x, and how many come before them when all are ordered by x."""
+    words = texts.groupBy("x").agg(F.sum(F.size(F.array_remove(F.split("t", " "), F.lit("")))).alias("n"))
+    return with_seq(words.where("n > 0"), ["x"], "last", "n").select("x", "n", (F.col("last") - F.col("n")).alias("first"))
+
+
 def host_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     host = F.split(F.split("url", "//").getItem(1), "/").getItem(0)
     rows = load(spark, sf_dir, "pages").select(host.alias("host"), F.explode(F.split("html", " ")).alias("t"))
@@ -113,16 +124,17 @@ def nation_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pair_stream(rows, "s_nationkey", "l_suppkey")
 
 
-def with_seq(df: DataFrame, order: list[str], name: str = "seq") -> DataFrame:
-    """A dense arrival number from a total order, without a single-task sort.
+def with_seq(df: DataFrame, order: list[str], name: str = "seq", weight: str | None = None) -> DataFrame:
+    """A dense arrival number from a total order, without a single-task sort. A row of ``weight`` entries gets the number of its last one.
 
     Rows are range-partitioned and written with their place in their range; ranges then start where the
     ones before them end. Only one number per range is joined.
     """
     parts = df.repartitionByRange(*order).withColumn("_range", F.spark_partition_id())
-    ranked = parts.withColumn("_place", F.row_number().over(Window.partitionBy("_range").orderBy(*order)))
+    place = Window.partitionBy("_range").orderBy(*order)
+    ranked = parts.withColumn("_place", F.sum(weight).over(place.rowsBetween(Window.unboundedPreceding, 0)) if weight else F.row_number().over(place))
     kept = written(ranked, "seq")
-    sizes = kept.groupBy("_range").agg(F.count("*").alias("_n"))
+    sizes = kept.groupBy("_range").agg((F.sum(weight) if weight else F.count("*")).alias("_n"))
     # one row per range, of which there are as many as shuffle partitions
     starts = sizes.withColumn("_start", F.sum("_n").over(Window.partitionBy(F.lit(0)).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)))
     out = kept.join(F.broadcast(starts.select("_range", F.coalesce("_start", F.lit(0)).alias("_start"))), "_range")

@@ -99,6 +99,55 @@ def test_doc_sweeps_write_no_texts(spark, tmp_path):
     assert len(set(map(bytes, of.values()))) == len(of)
 
 
+def _texts(spark, to, shared):
+    """Documents of few and many words, words over 15 bytes, one word all over with many hits in some rows, empty and missing texts; some rows share an id."""
+    import random
+
+    r, out = random.Random(7 + shared), [(None, "a b"), (999, None), (998, ""), (997, "  ")]
+    for i in range(400):
+        words = [f"é{min(int(r.paretovariate(0.6)), r.choice([3, 30, 400]))}" for _ in range(r.choice([0, 1, 2, 5, 12, 30, 150, 400]))]
+        words += ["w" * 20 + str(i % 3)] * r.choice([0, 0, 1]) + ["all"] * r.choice([1, 1, 1, 1, 1, 1, 1, 25 + len(words) // 4])
+        r.shuffle(words)
+        out.append((i // 9 if shared and i % 3 == 0 else i, r.choice([" ", "  "]).join(words) + r.choice(["", " ", "\n x"])))
+    spark.createDataFrame(out, "doc_id bigint, text string").repartition(3).write.parquet(f"{to}/documents.parquet")
+    return str(to)
+
+
+@pytest.mark.parametrize("shared, parts, vary", [(False, 2, "phi"), (True, 3, "phi"), (False, 6, "psi")])
+def test_sweep_of_words_equals_the_general_plans(spark, tmp_path, monkeypatch, shared, parts, vary):
+    """The pass over whole texts finds the pairs and counters of the plans over a row per word, in every slice and setting."""
+    d = _texts(spark, tmp_path, shared)
+    want = catalog.workloads.slice_pairs(catalog.streams.doc_arrivals(spark, d, " "), vary, parts)
+    texts = catalog.streams.doc_texts(spark, d)
+    starts = catalog.streams.word_starts(texts)
+    from paircorr.operators import documents
+
+    replays = []
+    monkeypatch.setattr(documents, "runs_of", lambda *a, f=documents.runs_of: replays.append(a[-1]) or f(*a))
+    n = starts.agg({"n": "sum"}).first()[0]
+    got = documents.slice_pairs(texts, starts, n, catalog.workloads.settings_of(vary), parts)
+    for method, frames in want.items():
+        for a, b, cols in zip(frames, got[method], (["x", "y"], ["n"], ["n"]), strict=True):
+            one, two = (sorted(map(tuple, df.select("slice", "g", *cols).collect()), key=repr) for df in (a, b))
+            assert one and one == two, method
+    # summaries of a y that evict were replayed too
+    assert replays and b"all" in replays[0]
+
+
+def test_sweep_of_words_deals_out_no_row_per_word(spark, sf, monkeypatch):
+    """Before, each word was numbered, written and replayed at ten settings in two methods, which no 1 GB ended."""
+    import os
+
+    top = spark.conf.get("spark.checkpoint.dir").removeprefix("file://")
+    size = lambda: sum(os.path.getsize(os.path.join(d, f)) for d, _, files in os.walk(top) for f in files if f.endswith(".parquet"))
+    monkeypatch.setattr(catalog.streams, "doc_arrivals", lambda *a: pytest.fail("a row per word"))
+    left = -size()
+    got = run(spark, sf, "vary_phi_doc_words").set_index(["method", "k"])
+    left += size()
+    assert len(got) == 40 and (got["recall"] == 1).all() and (got.loc["two_pass_exact"]["precision"] == 1).all()
+    assert left < 2 * os.path.getsize(f"{sf}/documents.parquet")
+
+
 def test_replay_of_settings_equals_the_loop_on_each(spark, sf):
     from paircorr.functions.thresholds import Thresholds
     from paircorr.operators import one_pass
